@@ -95,7 +95,7 @@ def corpus_counts(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", t
     """(2, buckets) counts: all documents, and those whose id is in ``trusted``."""
     ship(docs.sparkSession)
     mark = trusted.select(F.col(id_col).alias("_id")).where("_id is not null").distinct().withColumn("_good", F.lit(True))
-    rows = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(mark, "_id", "left").select("_text", F.coalesce("_good", F.lit(False)).alias("_good"))
+    rows = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(mark.hint("merge"), "_id", "left").select("_text", F.coalesce("_good", F.lit(False)).alias("_good"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = np.zeros((2, buckets), dtype=np.int64)
