@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bicount.llm import quality_fm, quality_rules, toxicity
+from bicount.llm import minmax_dedup, packing, quality_fm, quality_rules, token_codec, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,13 +23,25 @@ def op4_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_fm.score(docs, quality_fm.fit(docs, _table(spark, sf_dir, "labels")))
 
 
+def op6_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minmax_dedup.near_duplicates(_table(spark, sf_dir, "documents"), size=3, percent=85)
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), capacity=1024)
+
+
+def op9_token_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_codec.round_trip(_table(spark, sf_dir, "documents"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     return toxicity.score(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_quality_rules, op4_quality_fm, op10_toxicity)}
+    return {f.__name__: f for f in (op1_quality_rules, op4_quality_fm, op6_minmax_dedup, op8_packing, op9_token_codec, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:
