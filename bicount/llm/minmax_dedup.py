@@ -12,9 +12,9 @@ threshold misses every band with probability below ``MISS``.
 3. Pairs whose signatures agree too little are left out (``SLACK`` below the threshold);
    the rest are confirmed on full shingle sets. Confirmed links give components.
 4. Remainder: in buckets that still hold several components, members outside the
-   bucket's largest component meet the members of other components inside a join whose
-   condition compares signatures, so only likely links leave the join. They are confirmed
-   in the same way. No bucket is capped.
+   bucket's largest component meet the members of other components block by block, and
+   only pairs that reach the threshold on hashed sets come out, to be confirmed in the
+   same way. No bucket is capped.
 5. Components of all confirmed links; a document's component is its class's.
 
 Defined results: texts without words have an empty set, size 0, and stay alone; shorter
@@ -40,6 +40,7 @@ ROWS = 5
 MISS = 1e-6
 SLACK = 0.15
 SALTS = 64
+BLOCK = 64
 
 
 def bands_for(percent: int) -> int:
@@ -156,6 +157,57 @@ def confirm(pairs: DataFrame, texts: DataFrame, size: int, percent: int) -> Data
     return two.mapInArrow(run, "a long, b long")
 
 
+def sketched_sets(texts: DataFrame, wanted: DataFrame, sigs: DataFrame, size: int) -> DataFrame:
+    """doc_id, sig, set (sorted upper halves of the shingle hashes) of the wanted ids."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i, j, data, off in bs.chunked(*bs.flat_bytes(batch.column(1))):
+                sets = [np.unique((x >> np.uint64(32)).astype(np.uint32)).tobytes() for x in shingle_sets(data, off, size)]
+                yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], pa.array(sets, pa.binary())], names=["doc_id", "set"])
+
+    rows = texts.join(wanted, "doc_id", "left_semi").mapInArrow(run, "doc_id long, set binary").dropDuplicates(["doc_id"])
+    return rows.join(sigs, "doc_id")
+
+
+def cross_blocks(open_rows: DataFrame, data: DataFrame, percent: int, least: float) -> DataFrame:
+    """Likely links (a, b) between different components of a bucket.
+
+    Members of a bucket are dealt by hash into blocks of about ``BLOCK``; each block of
+    members outside the largest component meets each block of the bucket. A pair is
+    looked at in its first common band only. Rows between the operators are blocks, and
+    only pairs whose hashed sets come within a hundredth of the threshold come out.
+    """
+    rows = open_rows.join(data, "doc_id").withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("blocks")))
+    member = F.collect_list(F.struct("doc_id", "comp", "sig", "set")).alias("m")
+    right = rows.groupBy("key", "band", "main", "block").agg(member).select("key", "band", "main", F.col("m").alias("right"))
+    left = rows.where("comp <> main").groupBy("key", "block").agg(member).select("key", F.col("m").alias("left"))
+
+    def side(column: pa.StructArray) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[bytes]]:
+        doc, comp, sig, sets = column.flatten()
+        return doc.to_numpy(), comp.to_numpy(), np.frombuffer(b"".join(sig.to_pylist()), np.uint32).reshape(len(doc), -1), sets.to_pylist()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b = [], []
+            for r in range(batch.num_rows):
+                band, main = batch.column(0)[r].as_py(), batch.column(1)[r].as_py()
+                (d1, c1, s1, x1), (d2, c2, s2, x2) = side(batch.column(2)[r].values), side(batch.column(3)[r].values)
+                same = s1[:, None, :] == s2[None, :, :]
+                bands = same[:, :, : same.shape[2] // ROWS * ROWS].reshape(len(d1), len(d2), -1, ROWS).all(3)
+                look = (same.mean(2) >= least) & (bands.argmax(2) == band) & (c1[:, None] != c2[None, :]) & ((c2 == main)[None, :] | (d1[:, None] < d2[None, :]))
+                sets1, sets2 = ([np.frombuffer(x, np.uint32) for x in xs] for xs in (x1, x2))
+                for i, j in zip(*np.nonzero(look), strict=True):
+                    z = np.sort(np.concatenate([sets1[i], sets2[j]]))
+                    both = int((z[1:] == z[:-1]).sum())
+                    if 100 * both >= (percent - 1) * (len(z) - both):
+                        a.append(min(int(d1[i]), int(d2[j])))
+                        b.append(max(int(d1[i]), int(d2[j])))
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return left.join(right, "key").select("band", "main", "left", "right").mapInArrow(run, "a long, b long")
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs``."""
     ship(docs.sparkSession)
@@ -172,7 +224,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: s
 
     width = 4 * ROWS
     keys = F.expr(f"transform(sequence(0, {bands - 1}), k -> xxhash64(k, substring(sig, k * {width} + 1, {width})))")
-    banded = reps.select("doc_id", F.explode(keys).alias("key"))
+    banded = reps.select("doc_id", F.posexplode(keys).alias("band", "key"))
     shared = stash(banded.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("z")).where("a <> z").select("key", "a"), "buckets")
     members = stash(banded.join(shared, "key"), "members")
     sigs = stash(reps.join(members.select("doc_id").distinct(), "doc_id", "left_semi"), "signatures")
@@ -185,15 +237,12 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: s
 
     # what stars leave open
     label = connected(links).withColumnRenamed("node", "doc_id")
-    placed = members.join(label, "doc_id", "left").select("key", "doc_id", F.coalesce("label", "doc_id").alias("comp"))
+    placed = members.join(label, "doc_id", "left").select("key", "band", "doc_id", F.coalesce("label", "doc_id").alias("comp"))
     sizes = placed.groupBy("key", "comp").agg(F.count("*").alias("c"))
-    largest = sizes.groupBy("key").agg(F.count("*").alias("n_comps"), F.max_by("comp", "c").alias("main")).where("n_comps > 1")
-    open_rows = placed.join(largest.select("key", "main"), "key").join(sigs, "doc_id")
-    open_rows = stash(open_rows, "open")
-    bits = f"size(filter(sequence(0, {bands * ROWS - 1}), k -> substring(x.sig, k * 4 + 1, 4) = substring(y.sig, k * 4 + 1, 4))) >= {math.ceil(least * bands * ROWS)}"
-    cross = open_rows.where("comp <> main").alias("x").join(open_rows.alias("y"), F.expr(f"x.key = y.key and x.comp <> y.comp and (y.comp = y.main or x.doc_id < y.doc_id) and {bits}"))
-    rest = cross.select(F.least("x.doc_id", "y.doc_id").alias("a"), F.greatest("x.doc_id", "y.doc_id").alias("b")).distinct().join(likely, ["a", "b"], "left_anti")
-    more = stash(confirm(rest, texts, size, percent), "more-links")
+    largest = sizes.groupBy("key").agg(F.count("*").alias("n_comps"), F.max_by("comp", "c").alias("main"), F.sum("c").alias("c")).where("n_comps > 1")
+    open_rows = stash(placed.join(largest.select("key", "main", F.ceil(F.col("c") / BLOCK).alias("blocks")), "key"), "open")
+    rest = cross_blocks(open_rows, sketched_sets(texts, open_rows.select("doc_id").distinct(), sigs, size), percent, least)
+    more = stash(confirm(rest.distinct(), texts, size, percent), "more-links")
     final = connected(links.unionByName(more))
 
     known = classes.join(final.withColumnRenamed("node", "rep"), "rep", "left").select("n", "f1", "f2", "salt", F.coalesce("label", "rep").alias("component"))
