@@ -198,20 +198,17 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, id_col: str = "doc_id", text
 
     lanes = max(8, -(-n_docs // LANE_ROWS))
     rows = sized.withColumn("lane", F.pmod(F.xxhash64("doc_id", "doc_tokens", F.crc32("rest")), F.lit(lanes)))
-    tally = rows.groupBy("lane", "len").agg(F.count("*").alias("n"), F.sum(F.size("full")).alias("full_n"))
-    earlier = Window.partitionBy("len").orderBy("lane").rowsBetween(Window.unboundedPreceding, -1)
-    by_length = tally.select("lane", "len", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("rank0"))
-    before = Window.orderBy("lane").rowsBetween(Window.unboundedPreceding, -1)
-    by_lane = tally.groupBy("lane").agg(F.sum("full_n").alias("m")).select("lane", F.coalesce(F.sum("m").over(before), F.lit(0)).alias("full0"))  # one row a lane
-
-    in_lane = Window.partitionBy("lane").orderBy("len", "doc_id", "doc_tokens")
-    in_length = Window.partitionBy("lane", "len").orderBy("doc_id", "doc_tokens")
+    tally = rows.groupBy("lane", "len").agg(F.count("*").alias("n"), F.sum(F.size("full")).alias("m"))
+    so_far = lambda what, w: F.coalesce(F.sum(what).over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    by_lane = tally.groupBy("lane").agg(F.sum("m").alias("m")).select("lane", so_far("m", Window.orderBy("lane")).alias("lane_full"))  # one row a lane
+    cells = tally.withColumn("rank0", so_far("n", Window.partitionBy("len").orderBy("lane"))).withColumn("full0", so_far("m", Window.partitionBy("lane").orderBy("len")))
+    cells = cells.join(by_lane, "lane").select("lane", "len", "rank0", (F.col("full0") + F.col("lane_full") + planned.sequences).alias("first0"))
+
+    in_cell = Window.partitionBy("lane", "len").orderBy("doc_id", "doc_tokens")
     ranked = (
-        rows.repartition(F.col("lane"))
-        .withColumn("nth", F.row_number().over(in_length) - 1)
-        .withColumn("full_nth", F.coalesce(F.sum(F.size("full")).over(in_lane.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-        .join(by_length, ["lane", "len"]).join(by_lane, "lane")
-        .select("doc_id", "doc_tokens", "full", "rest", "len", (F.col("nth") + F.col("rank0")).alias("rank"), (F.col("full_nth") + F.col("full0") + planned.sequences).alias("first"))
+        rows.withColumn("nth", F.row_number().over(in_cell) - 1).withColumn("full_nth", so_far(F.size("full"), in_cell))
+        .join(cells, ["lane", "len"])
+        .select("doc_id", "doc_tokens", "full", "rest", "len", (F.col("nth") + F.col("rank0")).alias("rank"), (F.col("full_nth") + F.col("first0")).alias("first"))
     )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
