@@ -34,13 +34,15 @@ from pyspark.sql import functions as F
 
 from bicount.llm import bytescan as bs
 from bicount.llm.components import connected
-from bicount.llm.store import ship, stash
+from bicount.llm.store import arrow_rows, ship, stash
 
 ROWS = 5
 MISS = 1e-6
 SLACK = 0.15
 SALTS = 64
 BLOCK = 64
+#: Rows of an Arrow batch where each holds two texts, or two blocks of sets.
+PAIRS, BLOCK_PAIRS = 500, 16
 
 
 def bands_for(percent: int) -> int:
@@ -210,7 +212,8 @@ def cross_blocks(open_rows: DataFrame, data: DataFrame, percent: int, least: flo
 
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every row of ``docs``."""
-    ship(docs.sparkSession)
+    spark = docs.sparkSession
+    ship(spark)
     bands, least = bands_for(percent), percent / 100 - SLACK
     all_rows = stash(sketch(docs, size, percent, id_col, text_col), "sketch")
     linked = all_rows.where("n > 0 and doc_id is not null")
@@ -233,7 +236,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: s
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     stars = members.where("doc_id <> a").select("a", F.col("doc_id").alias("b")).distinct()
     likely = stash(alike(stars.join(as_side("b"), "b").join(as_side("a"), "a"), least), "likely")
-    links = stash(confirm(likely, texts, size, percent), "links")
+    with arrow_rows(spark, PAIRS):
+        links = stash(confirm(likely, texts, size, percent), "links")
 
     # what stars leave open
     label = connected(links).withColumnRenamed("node", "doc_id")
@@ -241,8 +245,11 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: s
     sizes = placed.groupBy("key", "comp").agg(F.count("*").alias("c"))
     largest = sizes.groupBy("key").agg(F.count("*").alias("n_comps"), F.max_by("comp", "c").alias("main"), F.sum("c").alias("c")).where("n_comps > 1")
     open_rows = stash(placed.join(largest.select("key", "main", F.ceil(F.col("c") / BLOCK).alias("blocks")), "key"), "open")
-    rest = cross_blocks(open_rows, sketched_sets(texts, open_rows.select("doc_id").distinct(), sigs, size), percent, least)
-    more = stash(confirm(rest.distinct(), texts, size, percent), "more-links")
+    data = stash(sketched_sets(texts, open_rows.select("doc_id").distinct(), sigs, size), "open-sets")
+    with arrow_rows(spark, BLOCK_PAIRS):
+        rest = stash(cross_blocks(open_rows, data, percent, least), "near-links")
+    with arrow_rows(spark, PAIRS):
+        more = stash(confirm(rest.distinct(), texts, size, percent), "more-links")
     final = connected(links.unionByName(more))
 
     known = classes.join(final.withColumnRenamed("node", "rep"), "rep", "left").select("n", "f1", "f2", "salt", F.coalesce("label", "rep").alias("component"))
