@@ -110,10 +110,12 @@ def prior(labels: np.ndarray) -> Machine:
     return Machine(float(np.log(share / (1 - share))), np.zeros(FEATURES), np.zeros((FEATURES, RANK)))
 
 
-def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, epochs: int = 6, rate: float = 0.08, decay: float = 1e-5, batch: int = 64, seed: int = 7) -> Machine:
+def train(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, epochs: int | None = None, rate: float = 0.08, decay: float = 1e-5, batch: int = 64, seed: int = 7) -> Machine:
     m = prior(labels)
     if not len(labels) or labels.min() == labels.max():
         return m
+    if epochs is None:  # few rows are gone over more often
+        epochs = max(6, min(60, 36_000 // len(labels)))
     rng = np.random.default_rng(seed)
     m.pairs = rng.normal(0, 0.05, (FEATURES, RANK))
     g0, g1, g2 = 1e-6, np.full(FEATURES, 1e-6), np.full((FEATURES, RANK), 1e-6)

@@ -121,20 +121,28 @@ def log_ratios(counts: np.ndarray, smoothing: float = SMOOTHING) -> np.ndarray:
     return np.log((target + smoothing) / (raw * share + smoothing))
 
 
+def judge(data: np.ndarray, off: np.ndarray, ratios: np.ndarray, threshold: float) -> dict[str, np.ndarray]:
+    """Base counts, statistic and verdict of each text."""
+    c = base_counts(data, off)
+    n_texts = len(off) - 1
+    b, own = ngram_buckets(data, off, len(ratios))
+    n = np.bincount(own, minlength=n_texts)
+    c["base_failed"] = (c["n_words"] < MIN_WORDS) | (100 * c["n_repeat_words"] > MAX_REPEAT_PERCENT * c["n_words"])
+    c["n_grams"], c["llr"] = n, bs.total(ratios[b], own, n_texts) / np.maximum(n, 1)
+    c["kept"] = ~c["base_failed"] & (c["llr"] >= threshold)
+    return c
+
+
 def apply_rules(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text_col: str = "text", buckets: int = BUCKETS, smoothing: float = SMOOTHING, threshold: float = THRESHOLD) -> DataFrame:
     """Base counts, statistic and verdict of every document."""
     ratios = log_ratios(corpus_counts(docs, trusted, id_col, text_col, buckets), smoothing)
+    names = [x.split()[0] for x in SCHEMA.split(", ")]
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, j, data, off in bs.chunked(*bs.flat_bytes(batch.column(1))):
-                c = base_counts(data, off)
-                b, own = ngram_buckets(data, off, buckets)
-                n = np.bincount(own, minlength=j - i)
-                llr = bs.total(ratios[b], own, j - i) / np.maximum(n, 1)
-                failed = (c["n_words"] < MIN_WORDS) | (100 * c["n_repeat_words"] > MAX_REPEAT_PERCENT * c["n_words"])
-                cols = [c[k].astype(np.int64) for k in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")]
-                cols += [failed, n.astype(np.int64), llr, ~failed & (llr >= threshold)]
-                yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], *map(pa.array, cols)], names=[x.split()[0] for x in SCHEMA.split(", ")])
+                c = judge(data, off, ratios, threshold)
+                cols = [c[k] if c[k].dtype.kind in "bf" else c[k].astype(np.int64) for k in names[1:]]
+                yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], *map(pa.array, cols)], names=names)
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(score, SCHEMA)
