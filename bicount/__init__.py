@@ -1,0 +1 @@
+"""Counting and estimating small motifs in large bipartite graphs, as DataFrame plans."""
