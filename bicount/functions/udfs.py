@@ -10,17 +10,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from bicount.operators.graph import BipartiteGraph
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def sorted_overlap(a: pd.Series, b: pd.Series) -> pd.Series:
     """Size of the intersection of two sorted neighbour arrays."""
     return pd.Series([np.intersect1d(x, y, assume_unique=True).size if x is not None and y is not None else 0 for x, y in zip(a, b, strict=True)])
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def median_udaf(x: pd.Series) -> float:
     return float(x.median()) if len(x) else 0.0
 
@@ -40,7 +41,7 @@ def cluster_counts(g: BipartiteGraph, key: str) -> DataFrame:
     return g.edges.groupBy(key).applyInPandas(count, f"{key} string, bf long, p3 long")
 
 
-@udtf(returnType="u: long, v: long")
+@udtf(returnType=StructType([StructField("u", LongType()), StructField("v", LongType())]))
 class DrawPairs:
     """Pairs of distinct integers below n for a seed, as a table function."""
 
@@ -50,7 +51,7 @@ class DrawPairs:
             yield u, v + (v >= u)
 
 
-@udtf(returnType="a: long, c: long")
+@udtf(returnType=StructType([StructField("a", LongType()), StructField("c", LongType())]))
 class WedgesOf:
     """Ordered pairs of a sorted neighbour array, for lateral joins over bounded arrays."""
 

@@ -76,7 +76,7 @@ def classification(spark: SparkSession, d: str) -> DataFrame:
     for name, g in parts:
         f = exact.graphlets(g).withColumn("family", F.lit(name))
         rows = f if rows is None else rows.unionByName(f)
-    return features.classify(rows.cache(), "family").select("classifier", F.round("f1", 3).alias("f1"))
+    return features.classify(rows.coalesce(1).cache(), "family").select("classifier", F.round("f1", 3).alias("f1"))
 
 
 def rank_agreement(g: BipartiteGraph) -> DataFrame:

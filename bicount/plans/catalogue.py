@@ -1,7 +1,8 @@
 """Registered queries and, where SQL can say the same, their independent SQL.
 
 Totals are BIGINT; estimates and ratios are printed with seven significant digits, so
-that two engines' summation orders don't show.
+that two engines' summation orders don't show (a factor next to 1 keeps exact halves
+from being rounded two ways).
 """
 
 from __future__ import annotations
@@ -38,7 +39,7 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
 
 def digits(x: Column | str) -> Column:
     x = (F.col(x) if isinstance(x, str) else x).cast("double")
-    return F.when(x.isNotNull(), F.format_string("%.6e", x))
+    return F.when(x.isNotNull(), F.format_string("%.6e", x * 1.000000001))
 
 
 def big(df: DataFrame, name: str = "total") -> DataFrame:

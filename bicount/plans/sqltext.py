@@ -29,7 +29,7 @@ def edges(name: str, side: str = "l") -> str:
 
 
 def digits(x: str, name: str) -> str:
-    return f"CASE WHEN ({x}) IS NOT NULL THEN printf('%.6e', CAST({x} AS DOUBLE)) END AS {name}"
+    return f"CASE WHEN ({x}) IS NOT NULL THEN printf('%.6e', CAST({x} AS DOUBLE) * 1.000000001::DOUBLE) END AS {name}"
 
 
 _DL, _DR = "(SELECT l, count(*) AS d FROM e GROUP BY l)", "(SELECT r, count(*) AS d FROM e GROUP BY r)"

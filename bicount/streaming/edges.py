@@ -23,7 +23,7 @@ def stream_edges(spark: SparkSession, path: str, schema: str = EVENTS, files_per
 
 
 def as_edges(events: DataFrame) -> DataFrame:
-    return events.select("ts", F.col("user_id").alias("l"), F.get_json_object("props", "$.k").cast("long").alias("r")).na.drop(subset=["l", "r"])
+    return events.select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("l"), F.get_json_object("props", "$.k").cast("long").alias("r")).na.drop(subset=["l", "r"])
 
 
 def with_lateness(edges: DataFrame, delay: str = "1 hour") -> DataFrame:
