@@ -82,7 +82,7 @@ def classification(spark: SparkSession, d: str) -> DataFrame:
 def rank_agreement(g: BipartiteGraph) -> DataFrame:
     """Correlation, over the graphs of a collection, of exact and approximate butterfly coefficients."""
     real = exact.graphlets(g).select("g", (4 * F.col("f_butterfly") / F.col("f_path3")).alias("x"))
-    near = features.graphlet_features(g, "approx", 400).select("g", (4 * F.col("f_butterfly") / F.col("f_path3")).alias("y"))
+    near = features.graphlet_features(g, "approx", 4000).select("g", (4 * F.col("f_butterfly") / F.col("f_path3")).alias("y"))
     return real.join(near, "g").agg(F.count("*").alias("graphs"), F.round(F.corr("x", "y"), 6).alias("correlation"))
 
 

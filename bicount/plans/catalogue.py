@@ -161,7 +161,7 @@ def _groups() -> None:
     add("graph_classification", lambda s, d: B.classification(s, d))
     add("cluster_rank_agreement", lambda s, d: B.rank_agreement(nation(s, d, "c_nationkey")))
     add("label_propagation_page_link", lambda s, d: community.label_propagation(graph("page_link")(s, d), 3))
-    add("alpha_beta_core_user_prop", lambda s, d: community.alpha_beta_core(graph("basket")(s, d), 3, 30).edges.agg(F.count("*").alias("m")))
+    add("alpha_beta_core_basket", lambda s, d: community.alpha_beta_core(graph("basket")(s, d), 2, 20).edges.agg(F.count("*").alias("m")))
     add("wing_page_link", lambda s, d: community.wing(graph("page_link")(s, d), 2).edges)
     add("modularity_purchase_nation", lambda s, d: B.modularity_of_nations(s, d))
     add("cluster_counts_pandas", lambda s, d: udfs.cluster_counts(nation(s, d, "c_mktsegment"), "g").select("g", "bf", "p3"), Q.cluster("c_mktsegment", "counts"))

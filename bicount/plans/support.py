@@ -73,7 +73,7 @@ def register(add: Callable, graph: Callable) -> None:
     add("agg_max_by_partner", lambda s, d: w_pairs(su(s, d)).groupBy("u").agg(F.max(F.struct("xi", (-F.col("v")).alias("n"))).alias("b")).select("u", (-F.col("b.n")).alias("v"), F.col("b.xi").alias("xi")), f"{SU} SELECT u, arg_max(v, (xi, -v)) AS v, max(xi) AS xi FROM ({Q.PAIRS}) GROUP BY u")
     add("agg_rollup_region", lambda s, d: _by_place(s, d).rollup("r_name", "n_name").agg(F.count("*").alias("m")), f"{P} SELECT r_name, n_name, count(*) AS m FROM e JOIN customer ON l = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
     add("agg_cube_segment_status", lambda s, d: _orders(s, d).cube("c_mktsegment", "o_orderstatus").agg(F.count("*").alias("n")), "SELECT c_mktsegment, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY CUBE (c_mktsegment, o_orderstatus)")
-    add("agg_pivot_status", lambda s, d: _orders(s, d).groupBy("c_mktsegment").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).na.fill(0), "SELECT c_mktsegment, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment")
+    add("agg_pivot_status", lambda s, d: _orders(s, d).groupBy("c_mktsegment").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT c_mktsegment, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment")
     add("agg_having_overlap", lambda s, d: w_pairs(pu(s, d)).where("xi >= 6"), f"{P} SELECT u, v, xi FROM ({Q.PAIRS}) WHERE xi >= 6")
     add("agg_correlation", lambda s, d: exact.butterflies_per_vertex(pu(s, d)).join(G.degrees(pu(s, d)), "id").agg(F.round(F.corr("d", "bf"), 6).alias("corr")), f"{P}, bf AS ({Q.BF_VERTEX}) SELECT round(corr(d, bf), 6) AS corr FROM bf JOIN (SELECT l, count(*) AS d FROM e GROUP BY l) ON l = id")
     rank = Window.partitionBy("c_nationkey").orderBy(F.desc("bf"), "id")
