@@ -1,6 +1,6 @@
 """Benchmark decontamination by q-gram lemma filtering and banded alignment.
 
-Texts and items are compared lower-cased with white space collapsed, as UTF-8 bytes. A
+Texts and items are compared case-folded with white space collapsed, as UTF-8 bytes. A
 stretch of ``n`` item characters that a text repeats with at most ``k = ERROR * n`` edits
 shares at least ``n - Q + 1 - k * Q`` q-grams with it, all on diagonals at most ``k``
 apart. So:
@@ -46,7 +46,7 @@ _UNIT = 1 << 40
 
 
 def normal(text: str | None) -> bytes:
-    return " ".join((text or "").lower().split()).encode("utf-8", "replace")
+    return " ".join((text or "").casefold().split()).encode("utf-8", "replace")
 
 
 def grams(data: np.ndarray) -> np.ndarray:
