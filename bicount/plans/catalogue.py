@@ -50,6 +50,20 @@ def graph(name: str, side: str = "l") -> Callable[[SparkSession, str], G.Biparti
     return lambda s, d: T.GRAPHS[name](s, d).on(side)
 
 
+def loaded(name: str, side: str = "l") -> Callable[[SparkSession, str], G.BipartiteGraph]:
+    """The graph kept in memory or on disk: samplers read it several times.
+
+    An equal plan asked for later reuses what is kept. At scale ``tables.write_store``
+    takes this place.
+    """
+
+    def get(s: SparkSession, d: str) -> G.BipartiteGraph:
+        g = T.GRAPHS[name](s, d)
+        return G.BipartiteGraph(g.edges.persist(), g.by).on(side)
+
+    return get
+
+
 def _exact() -> None:
     for n in ALL:
         g, e = graph(n), Q.edges(n)
@@ -92,7 +106,7 @@ def _sampling() -> None:
     three = lambda df: df.select("rep", "draw", "u", "v", "w", F.col("local").cast("long").alias("local"), digits("est").alias("est"))
     total = lambda df: S.median_of_means(df).select(digits("estimate").alias("estimate"))
     for n, side in SAMPLED:
-        g, e, tag = graph(n, side), Q.edges(n, side), f"{n}_{side}"
+        g, e, tag = loaded(n, side), Q.edges(n, side), f"{n}_{side}"
         run = lambda m, g=g: lambda s, d: S.METHODS[m](g(s, d), DRAWS, RUNS)
         add(f"draws_degree_pair_{tag}", lambda s, d, q=run("degree_pair"): pick(q(s, d)), Q.pair_draws(e, "degree", DRAWS, RUNS, rows=True))
         add(f"draws_uniform_pair_{tag}", lambda s, d, q=run("uniform_pair"): pick(q(s, d)), Q.pair_draws(e, "uniform", DRAWS, RUNS, rows=True))
@@ -103,7 +117,7 @@ def _sampling() -> None:
         add(f"est_degree_triple_bt_{tag}", lambda s, d, q=run("degree_triple"): total(q(s, d)), Q.triple_draws(e, "degree", DRAWS, RUNS))
         add(f"est_edge_p3_{tag}", lambda s, d, q=run("edge_three_paths"): total(q(s, d)), Q.edge_paths(e, DRAWS, RUNS))
     for n, side in (("user_prop", "r"), ("conv_token", "l"), ("purchase", "l")):
-        g, e, tag = graph(n, side), Q.edges(n, side), f"{n}_{side}"
+        g, e, tag = loaded(n, side), Q.edges(n, side), f"{n}_{side}"
         run = lambda m, t=DRAWS, g=g: lambda s, d: S.METHODS[m](g(s, d), t, RUNS)
         add(f"draws_degree_triple_{tag}", lambda s, d, q=run("degree_triple"): three(q(s, d)), Q.triple_draws(e, "degree", DRAWS, RUNS, rows=True))
         add(f"est_uniform_triple_bt_{tag}", lambda s, d, q=run("uniform_triple"): total(q(s, d)), Q.triple_draws(e, "uniform", DRAWS, RUNS))
@@ -117,10 +131,10 @@ def _sampling() -> None:
         add(f"est_btcc_{tag}", lambda s, d, g=g: coefficients.bitriangle_coefficient(g(s, d), DRAWS, RUNS).select("kind", "method", digits("value").alias("value")))
         add(f"p4_control_variate_{tag}", lambda s, d, g=g: coefficients.four_paths_via_butterflies(g(s, d), DRAWS, RUNS).select(digits("estimate").alias("estimate")))
     for m in ("vertex", "edge", "wedge", "uniform_pair", "degree_pair"):
-        add(f"bfcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.butterfly_coefficient(graph("user_prop")(s, d), 500, RUNS, m).select("kind", "method", digits("value").alias("value")))
+        add(f"bfcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.butterfly_coefficient(loaded("user_prop")(s, d), 500, RUNS, m).select("kind", "method", digits("value").alias("value")))
     for m in ("vertex_bitriangles", "edge_bitriangles", "wedge_bitriangles", "uniform_triple", "degree_triple"):
-        add(f"est_{m}_user_prop", lambda s, d, m=m: total(S.METHODS[m](graph("user_prop", "r")(s, d), 200, RUNS)))
-        add(f"btcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.bitriangle_coefficient(graph("user_prop", "r")(s, d), 200, RUNS, method=m).select("kind", "method", digits("value").alias("value")))
+        add(f"est_{m}_user_prop", lambda s, d, m=m: total(S.METHODS[m](loaded("user_prop", "r")(s, d), 200, RUNS)))
+        add(f"btcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.bitriangle_coefficient(loaded("user_prop", "r")(s, d), 200, RUNS, method=m).select("kind", "method", digits("value").alias("value")))
     add("overlap_arrays_match_supply", lambda s, d: B.overlap_forms(graph("supply")(s, d)), f"{Q.edges('supply')} SELECT count(*) AS pairs, CAST(0 AS BIGINT) AS different FROM ({Q.PAIRS})")
 
 
