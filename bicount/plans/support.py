@@ -42,10 +42,10 @@ def register(add: Callable, graph: Callable) -> None:
     # sources and filters
     for fmt in ("parquet", "orc", "csv", "json", "edgelist"):
         add(f"source_{fmt}_round_trip", lambda s, d, fmt=fmt: _round_trip(s, d, fmt), f"{SU} SELECT l, r FROM e")
-    year = (F.col("o_orderdate") >= "1997-01-01") & (F.col("o_orderdate") < "1998-01-01")
+    year = lambda: (F.col("o_orderdate") >= "1997-01-01") & (F.col("o_orderdate") < "1998-01-01")
     y97 = lambda s, d, y=1997: T.purchase(s, d, F.year("o_orderdate") == y)
     ysql = lambda y: f"SELECT DISTINCT o_custkey AS l, l_partkey AS r FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE year(o_orderdate) = {y}"
-    add("filter_date_range", lambda s, d: T.purchase(s, d, year).edges, f"SELECT DISTINCT o_custkey AS l, l_partkey AS r FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderdate >= TIMESTAMP '1997-01-01' AND o_orderdate < TIMESTAMP '1998-01-01'")
+    add("filter_date_range", lambda s, d: T.purchase(s, d, year()).edges, f"SELECT DISTINCT o_custkey AS l, l_partkey AS r FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderdate >= TIMESTAMP '1997-01-01' AND o_orderdate < TIMESTAMP '1998-01-01'")
     add("filter_return_flag", lambda s, d: T.supply(s, d, F.col("l_returnflag") == "R").edges, "SELECT DISTINCT l_suppkey AS l, l_partkey AS r FROM lineitem WHERE l_returnflag = 'R'")
     add("filter_degree", lambda s, d: G.degree_filter(g["doc_token"](s, d), "r", 2, 100).edges.agg(F.count("*").alias("m")), f"{Q.edges('doc_token')} SELECT count(*) AS m FROM e JOIN (SELECT r FROM e GROUP BY r HAVING count(*) BETWEEN 2 AND 100) USING (r)")
     add("filter_quality_docs", lambda s, d: G.induced(g["doc_token"](s, d), left=T.load(s, d, "labels").where("quality = 1").select(F.col("doc_id").alias("l"))).edges.agg(F.count("*").alias("m")), f"{Q.edges('doc_token')} SELECT count(*) AS m FROM e WHERE l IN (SELECT doc_id FROM labels WHERE quality = 1)")
@@ -76,10 +76,8 @@ def register(add: Callable, graph: Callable) -> None:
     add("agg_pivot_status", lambda s, d: _orders(s, d).groupBy("c_mktsegment").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0), "SELECT c_mktsegment, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment")
     add("agg_having_overlap", lambda s, d: w_pairs(pu(s, d)).where("xi >= 6"), f"{P} SELECT u, v, xi FROM ({Q.PAIRS}) WHERE xi >= 6")
     add("agg_correlation", lambda s, d: exact.butterflies_per_vertex(pu(s, d)).join(G.degrees(pu(s, d)), "id").agg(F.round(F.corr("d", "bf"), 6).alias("corr")), f"{P}, bf AS ({Q.BF_VERTEX}) SELECT round(corr(d, bf), 6) AS corr FROM bf JOIN (SELECT l, count(*) AS d FROM e GROUP BY l) ON l = id")
-    rank = Window.partitionBy("c_nationkey").orderBy(F.desc("bf"), "id")
-    add("window_rank_nation", lambda s, d: _bf_nation(s, d).select("id", F.row_number().over(rank).alias("rn"), F.rank().over(Window.partitionBy("c_nationkey").orderBy(F.desc("bf"))).alias("rk"), F.dense_rank().over(Window.partitionBy("c_nationkey").orderBy(F.desc("bf"))).alias("dr"), F.ntile(4).over(rank).alias("q")), f"{P}, bf AS ({Q.BF_VERTEX}) SELECT id, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER v AS INT) AS rk, CAST(dense_rank() OVER v AS INT) AS dr, CAST(ntile(4) OVER w AS INT) AS q FROM bf JOIN customer ON c_custkey = id WINDOW w AS (PARTITION BY c_nationkey ORDER BY bf DESC, id), v AS (PARTITION BY c_nationkey ORDER BY bf DESC)")
-    day = Window.orderBy("day")
-    add("window_daily_frames", lambda s, d: _daily(s, d).select("day", "n", F.sum("n").over(day.rowsBetween(-2, 0)).alias("n3"), F.lag("n").over(day).alias("before"), F.lead("n").over(day).alias("after"), F.first_value("n").over(day).alias("first"), F.sum("n").over(day.rowsBetween(Window.unboundedPreceding, 0)).alias("running")), "WITH x AS (SELECT strftime(ts, '%Y-%m-%d') AS day, count(DISTINCT (user_id, json_extract_string(props, '$.k'))) AS n FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL AND user_id IS NOT NULL GROUP BY 1) SELECT day, n, CAST(sum(n) OVER (ORDER BY day ROWS 2 PRECEDING) AS BIGINT) AS n3, lag(n) OVER (ORDER BY day) AS before, lead(n) OVER (ORDER BY day) AS after, first_value(n) OVER (ORDER BY day) AS first, CAST(sum(n) OVER (ORDER BY day ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM x")
+    add("window_rank_nation", lambda s, d: _nation_ranks(s, d), f"{P}, bf AS ({Q.BF_VERTEX}) SELECT id, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER v AS INT) AS rk, CAST(dense_rank() OVER v AS INT) AS dr, CAST(ntile(4) OVER w AS INT) AS q FROM bf JOIN customer ON c_custkey = id WINDOW w AS (PARTITION BY c_nationkey ORDER BY bf DESC, id), v AS (PARTITION BY c_nationkey ORDER BY bf DESC)")
+    add("window_daily_frames", lambda s, d: _daily_frames(s, d), "WITH x AS (SELECT strftime(ts, '%Y-%m-%d') AS day, count(DISTINCT (user_id, json_extract_string(props, '$.k'))) AS n FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL AND user_id IS NOT NULL GROUP BY 1) SELECT day, n, CAST(sum(n) OVER (ORDER BY day ROWS 2 PRECEDING) AS BIGINT) AS n3, lag(n) OVER (ORDER BY day) AS before, lead(n) OVER (ORDER BY day) AS after, first_value(n) OVER (ORDER BY day) AS first, CAST(sum(n) OVER (ORDER BY day ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM x")
     from bicount.operators import community
 
     add("window_top_partners", lambda s, d: community.top_partners(su(s, d), 3).select("u", "v", "xi", "place"), f"{SU}, p AS ({Q.PAIRS}), b AS (SELECT u, v, xi FROM p UNION ALL SELECT v, u, xi FROM p) SELECT u, v, xi, CAST(place AS INT) AS place FROM (SELECT u, v, xi, row_number() OVER (PARTITION BY u ORDER BY xi DESC, v) AS place FROM b) WHERE place <= 3")
@@ -168,6 +166,18 @@ def _daily(s: SparkSession, d: str) -> DataFrame:
     return T.user_prop(s, d, by_day=True).edges.groupBy("day").agg(F.count("*").alias("n"))
 
 
+def _daily_frames(s: SparkSession, d: str) -> DataFrame:
+    day = Window.orderBy("day")  # one row a day
+    upto = day.rowsBetween(Window.unboundedPreceding, 0)
+    return _daily(s, d).select("day", "n", F.sum("n").over(day.rowsBetween(-2, 0)).alias("n3"), F.lag("n").over(day).alias("before"), F.lead("n").over(day).alias("after"), F.first_value("n").over(day).alias("first"), F.sum("n").over(upto).alias("running"))
+
+
+def _nation_ranks(s: SparkSession, d: str) -> DataFrame:
+    by = Window.partitionBy("c_nationkey").orderBy(F.desc("bf"))
+    full = Window.partitionBy("c_nationkey").orderBy(F.desc("bf"), "id")
+    return _bf_nation(s, d).select("id", F.row_number().over(full).alias("rn"), F.rank().over(by).alias("rk"), F.dense_rank().over(by).alias("dr"), F.ntile(4).over(full).alias("q"))
+
+
 def _dirty(s: SparkSession, d: str) -> DataFrame:
     raw = T.load(s, d, "lineitem", "l_suppkey", "l_partkey")
     nulls = raw.select(F.lit(None).cast("long").alias("l_suppkey"), "l_partkey").limit(10)
