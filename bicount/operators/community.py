@@ -7,16 +7,12 @@ from pyspark.sql import functions as F
 
 from bicount.operators.exact import butterflies_per_edge
 from bicount.operators.graph import BipartiteGraph, degrees
+from bicount.sources.scratch import shared_dir
 
 
 def _cut(df: DataFrame) -> DataFrame:
     """End the lineage in the shared checkpoint folder, where the session names one."""
-    spark = df.sparkSession
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="bicount-checkpoint-"))
+    shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
 
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -13,6 +12,7 @@ from bicount.operators import exact
 from bicount.operators import graph as G
 from bicount.plans import sqltext as Q
 from bicount.sources import tables as T
+from bicount.sources.scratch import scratch
 from bicount.streaming import edges as E
 
 P, SU, UP, PL = Q.edges("purchase"), Q.edges("supply"), Q.edges("user_prop"), Q.edges("page_link")
@@ -20,18 +20,16 @@ P, SU, UP, PL = Q.edges("purchase"), Q.edges("supply"), Q.edges("user_prop"), Q.
 
 def _round_trip(spark: SparkSession, d: str, fmt: str) -> DataFrame:
     g = T.supply(spark, d)
-    path = f"{tempfile.mkdtemp(prefix='bicount-edges-')}/e"
+    path = scratch(spark, "edges")
     T.write_edges(g, path, fmt)
     return T.read_edges(spark, path, fmt).edges
 
 
 def _streamed(spark: SparkSession, d: str, build: Callable[[DataFrame], DataFrame], mode: str = "append") -> DataFrame:
     """Run a stream over the events file to its end and return what it wrote."""
-    base = tempfile.mkdtemp(prefix="bicount-stream-")
-    kept: list[DataFrame] = []
+    base = scratch(spark, "stream")
     E.start(build(E.as_edges(spark.readStream.schema(spark.read.parquet(f"{d}/events.parquet").schema).parquet(f"{d}/events.parquet*"))), f"{base}/c", each=lambda df, i: df.write.mode("append").parquet(f"{base}/out"), mode=mode).awaitTermination()
-    kept.append(spark.read.parquet(f"{base}/out"))
-    return kept[0]
+    return spark.read.parquet(f"{base}/out")
 
 
 def register(add: Callable, graph: Callable) -> None:
