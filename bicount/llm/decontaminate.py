@@ -194,7 +194,7 @@ def blocks(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tuple[
 
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """doc_id, item_ids (sorted), n_items, covered, edits (of the widest region), contaminated.
+    """doc_id, item_ids (sorted), n_items, covered, edits (of the widest region), contaminated, kept.
 
     ``keep`` names further columns to carry.
     """
@@ -230,4 +230,4 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
                     i = j
 
         rows = rows.mapInArrow(run, schema)
-    return rows.drop("_text").withColumn("n_items", F.size("item_ids").cast("long")).withColumn("contaminated", F.size("item_ids") > 0)
+    return rows.drop("_text").withColumn("n_items", F.size("item_ids").cast("long")).withColumn("contaminated", F.size("item_ids") > 0).withColumn("kept", F.size("item_ids") == 0)
