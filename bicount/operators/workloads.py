@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from bicount.operators import community, exact, features, generate, measures, theory
 from bicount.operators import sampling as S
-from bicount.operators.graph import BipartiteGraph, build_graph, degrees, pair_overlaps, thin
+from bicount.operators.graph import BipartiteGraph, build_graph, choose_side, degrees, pair_overlaps, thin
 from bicount.operators.overlap import pair_overlap_arrays
 from bicount.sources import tables as T
 
@@ -93,3 +93,35 @@ def modularity_of_nations(spark: SparkSession, d: str) -> DataFrame:
     votes = g.edges.join(mine, "l").groupBy("r", "label").agg(F.count("*").alias("n")).groupBy("r").agg(F.max(F.struct("n", (-F.col("label")).alias("neg"))).alias("b"))
     labels = mine.select(F.lit("l").alias("side"), F.col("l").alias("id"), "label").unionByName(votes.select(F.lit("r").alias("side"), F.col("r").alias("id"), (-F.col("b.neg")).alias("label")))
     return community.modularity(g, labels).select(F.round("modularity", 9).alias("modularity"))
+
+
+def compare_methods(g: BipartiteGraph, methods: list[str], truth: DataFrame, t: int, c: int) -> DataFrame:
+    """(method, estimate, error, relative_variance, entries) of samplers of one total, on the same graph and budget of draws.
+
+    ``entries``: neighbour entries a draw reads at its own vertices; null for methods
+    whose rows do not carry degrees.
+    """
+    truth = truth.select(F.col("total").cast("double").alias("truth"))
+    out = None
+    for m in methods:
+        d = S.METHODS[m](g, t, c)
+        cols = [F.col(x) for x in d.columns if x in ("d_u", "d_v", "d_w")]
+        entries = sum(cols[1:], cols[0]) if cols else F.lit(None).cast("long")
+        runs = d.withColumn("_n", entries).groupBy("rep").agg(F.avg("est").alias("mean"), F.var_samp("est").alias("var"), F.avg("_n").alias("n"))
+        row = runs.agg(F.median("mean").alias("estimate"), F.avg("var").alias("var"), F.avg("n").alias("entries")).crossJoin(truth)  # one row each
+        row = row.select(F.lit(m).alias("method"), "estimate", measures.relative_error("estimate", "truth").alias("error"), (F.col("var") / (F.col("truth") * F.col("truth"))).alias("relative_variance"), "entries")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def compare_sides(g: BipartiteGraph) -> DataFrame:
+    """(side, chosen, s2, relative_variance, entries, cost): the smaller sum of squares against the other side."""
+    chosen, out = choose_side(g), None
+    for side in ("l", "r"):
+        h = g.on(side)
+        v, w, p = theory.variance_pairs(h), theory.expected_work(h), degrees(h).agg(F.sum(F.col("d") * F.col("d")).alias("s2"))
+        row = v.crossJoin(w).crossJoin(p)  # one row each
+        rel = F.col("var_degree") / (F.col("bf") * F.col("bf"))
+        row = row.select(F.lit(side).alias("side"), F.lit(side == chosen).alias("chosen"), "s2", rel.alias("relative_variance"), F.col("degree_pair").alias("entries"), (rel * F.col("degree_pair")).alias("cost"))
+        out = row if out is None else out.unionByName(row)
+    return out

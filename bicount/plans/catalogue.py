@@ -181,12 +181,25 @@ def _groups() -> None:
     add("cluster_counts_pandas", lambda s, d: udfs.cluster_counts(nation(s, d, "c_mktsegment"), "g").select("g", "bf", "p3"), Q.cluster("c_mktsegment", "counts"))
 
 
+def _workloads() -> None:
+    six = lambda df: df.select("method", *[digits(c).alias(c) for c in ("estimate", "error", "relative_variance", "entries")])
+    pairs, triples = ["degree_pair", "uniform_pair", "edge", "vertex", "wedge"], ["degree_triple", "uniform_triple", "edge_bitriangles", "vertex_bitriangles", "wedge_bitriangles"]
+    for n in ("user_prop", "conv_token"):
+        add(f"workload_butterflies_{n}", lambda s, d, n=n: six(B.compare_methods(g := loaded(n)(s, d), pairs, exact.butterflies(g), 1000, RUNS)))
+    add("workload_bitriangles_user_prop", lambda s, d: six(B.compare_methods(g := loaded("user_prop", "r")(s, d), triples, exact.bitriangles(g), 100, RUNS)))
+    for p in (0.05, 0.1, 0.2, 0.4, 0.8):
+        add(f"workload_density_{int(p * 100)}_supply", lambda s, d, p=p: six(B.compare_methods(g := G.thin(loaded("supply")(s, d), p), ["degree_pair", "uniform_pair"], exact.butterflies(g), 1000, RUNS)))
+    for n in ("purchase", "supply", "conv_token"):
+        add(f"workload_side_{n}", lambda s, d, n=n: B.compare_sides(loaded(n)(s, d)).select("side", "chosen", "s2", *[digits(c).alias(c) for c in ("relative_variance", "entries", "cost")]))
+
+
 def queries() -> dict[str, Query]:
     if not _queries:
         _exact()
         _sampling()
         _theory()
         _groups()
+        _workloads()
         from bicount.plans import support
 
         support.register(add, graph)

@@ -239,3 +239,11 @@ def test_features(spark, fig2):
     a = features.graphlet_features(g, "approx", 3000).first()
     assert a.f_butterfly == pytest.approx(8, rel=0.15) and a.f_path3 == pytest.approx(61, rel=0.1) and a.f_star_l == 9
     assert features.graphlet_kernel(features.graphlet_features(g), "g").first()["k"] == pytest.approx(1)
+
+
+def test_workloads(fig2):
+    rows = {r.method: r for r in B.compare_methods(fig2, ["degree_pair", "edge"], exact.butterflies(fig2), 1500, 3).collect()}
+    assert rows["degree_pair"].error < 0.2 and rows["edge"].error < 0.2
+    assert rows["degree_pair"].relative_variance == pytest.approx(107.09375 / 64, rel=0.3)
+    sides = {r.side: r for r in B.compare_sides(fig2).collect()}
+    assert sides["r"].chosen and not sides["l"].chosen and (sides["l"].s2, sides["r"].s2) == (49, 41)
