@@ -38,7 +38,7 @@ Q = 8
 ERROR = 0.1
 COVER, LEAST, MOST = 0.6, 64, 400
 BLOCK = 1 << 20
-CHUNK = 2 << 20
+CHUNK = 1 << 20
 PENALTY = 3
 _FILTER_BITS = 22
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)

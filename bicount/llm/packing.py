@@ -33,7 +33,7 @@ from bicount.llm.store import ship, stash
 
 CAPACITY = 1024
 LANE_ROWS = 20_000
-TEXTS_AT_ONCE = 4 << 20
+TEXTS_AT_ONCE = 1 << 20
 
 
 def fullest(counts: dict[int, int], room: int) -> dict[int, int]:

@@ -42,7 +42,7 @@ LIMIT = 20
 STEP = 256
 BLOCK_IDS = 1 << 20
 MAGIC = b"HTB1"
-TEXTS_AT_ONCE = 4 << 20
+TEXTS_AT_ONCE = 1 << 20
 
 
 def code_lengths(counts: np.ndarray, limit: int = LIMIT) -> np.ndarray:

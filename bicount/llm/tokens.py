@@ -17,7 +17,7 @@ import numpy as np
 from bicount.llm import bytescan as bs
 
 #: Pieces a worker remembers before it starts afresh; bounds its memory only.
-REMEMBERED = 1_500_000
+REMEMBERED = 1_000_000
 #: Slots of the direct-mapped table from a piece's hash to its number.
 SLOT_BITS = 21
 VOCABULARY = "byte_bpe_50k.json"

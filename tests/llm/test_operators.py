@@ -66,7 +66,8 @@ def test_words_and_hashes():
     assert n.tolist() == [len(words(t)) for t in texts]
     h = bs.span_hash(data, s, e)
     assert h[1] == h[2] == h[-1] and len(set(h.tolist())) == 4
-    assert [(i, j) for i, j, *_ in bs.chunked(data, off, 3)] == [(0, 1), (1, 2), (2, 4), (4, 5)] or sum(j - i for i, j, *_ in bs.chunked(data, off, 3)) == 5
+    cuts = [(i, j) for i, j, *_ in bs.chunked(data, off, 3)]
+    assert cuts[0][0] == 0 and cuts[-1][1] == 5 and all(a[1] == b[0] for a, b in zip(cuts, cuts[1:]))
 
 
 def test_tokens_equal_the_library(local):
