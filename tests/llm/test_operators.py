@@ -370,6 +370,43 @@ def test_seen_words_cost_less(docs):
     assert r[False] <= r[True] < 10
 
 
+def test_words_so_far_count_every_training_word(spark, docs, local, monkeypatch):
+    """Whatever the buckets, each sees the uses of all training words after each of its words so far."""
+    monkeypatch.setattr(mixing_lm, "BUCKET_BYTES", 1_500)
+    rows = docs.select("text", (F.col("doc_id") % 3 > 0).alias("train"), (F.col("doc_id") % 2).cast("int").alias("kind"))
+    mixing_lm.ship(spark)
+    table = mixing_lm.word_table(rows, 2).cache()
+    cuts = mixing_lm.bucket_ends(table)
+    border = mixing_lm.border_counts(table, cuts, [5, 6])
+    want = collections.Counter()
+    for i, t in zip(local.doc_id, local.text):
+        for w in ([x.lower() + b" " for x in words(t)] if i % 3 else []):
+            want.update((i % 2, w[:d], w[d] >> 7) for d in range(len(w)))  # first bit of every byte
+    want.update({(0, b"", 0): 5, (1, b"", 0): 6})
+    found = mixing_lm.in_buckets(table.select("word", "by_kind"), cuts).toPandas()
+    assert len(cuts) > 5 and found.bucket.nunique() == len(cuts) + 1
+    for _, g in found.groupby("bucket"):
+        all_words = mixing_lm.Words.of(list(map(bytes, g.word)))
+        so_far = mixing_lm.SoFar(all_words, np.array(g.by_kind.tolist()), border)
+        for a, b in zip(all_words.start, all_words.start[1:]):
+            word = bytes(all_words.data[a:b])
+            for d in range(len(word)):
+                assert all(so_far.counts[k, bit, so_far.at[0, a + d]] == want[k, word[:d], bit] for k in (0, 1) for bit in (0, 1))
+
+
+def test_rare_words_teach_the_words_so_far(spark):
+    """131,100 words used twice don't keep words used once out of the statistics."""
+    r = random.Random(8)
+    letters = lambda n: "".join(r.choices("abcdefgh", k=n))
+    common = sorted({letters(6) for _ in range(240_000)})[:131_100]
+    tail = {letters(3): letters(8) for _ in range(100)}
+    rare = lambda: " ".join(f"{key}zzzzz{end}{letters(3)}" for key, end in tail.items() for _ in range(4))
+    train, held = [[i for i in range(100) if (zlib.crc32(str(i).encode()) % 10 == 0) == x] for x in (False, True)]
+    rows = [(train[0], " ".join(common)), (train[1], " ".join(common)), (train[2], rare()), (train[3], "top " * 900), (held[0], rare())]
+    got = {x.doc_id: x.bits_per_byte for x in mixing_lm.score(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(common) == 131_100 and got[held[0]] < 2.5, got[held[0]]
+
+
 # ---- packing (8) --------------------------------------------------------------------------------------------
 
 
