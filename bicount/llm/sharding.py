@@ -4,10 +4,13 @@ Documents with equal texts are linked. What moves is a cell: the members of a li
 that share one of ``LANES`` hash lanes, so a small group moves document by document and
 a group of any size is at most ``LANES`` rows of state. Cells start in shards given by
 their hash. In each round every group names the shard with room that holds most of its
-members; cells elsewhere ask to move there unless more members are where they are.
-Requests between two shards are met up to a quota: the room of the target plus what
-leaves it in exchange. Which requests are met is decided by a hash, so no task holds a
-shard's queue. Groups larger than a shard spill into the next one that has room.
+members, of equal ones the one a hash of group and shard prefers, so that requests flow
+both ways between shards; cells elsewhere ask to move there unless more members are where
+they are. Requests between two shards are met up to a quota: the room of the target plus
+what leaves it in exchange. While cells move, shards may hold ``SLACK`` more than their
+share. Which requests are met is decided by a hash, so no task holds a shard's queue.
+Groups larger than a shard spill into the next one that has room. Rounds go on until
+few cells ask, or ``PATIENCE`` rounds in a row have not made them fewer.
 
 The last step makes sizes exact (law ``rows``: counts at most one apart): rows are laid
 out by (shard, group) and cut at equal counts, so only groups on the cut lines are
@@ -24,13 +27,20 @@ than shards leave shards empty; extra columns are ignored.
 
 from __future__ import annotations
 
+import itertools
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from bicount.llm.store import stash
 
 SHARDS = 24
-ROUNDS = 5
+#: Room of a shard beyond its share, as a part of it; the last step evens sizes again.
+SLACK = 0.05
+#: Share of the linked rows that may still ask when rounds end, and rounds without a new low of it.
+FEW = 0.001
+PATIENCE = 3
 LANES = 64
 LARGE = 2_000
 BUCKET_ROWS = 500
@@ -48,22 +58,25 @@ def _loads(cells: DataFrame, shards: int) -> list[int]:
     return out
 
 
-def propagate(cells: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
-    """New shards of cells (g, lane, n, members, shard); cells of lone documents stay."""
+def propagate(cells: DataFrame, shards: int = SHARDS, rounds: int | None = None) -> DataFrame:
+    """New shards of cells (g, lane, n, members, shard), after ``rounds`` or when they
+    settle; cells of lone documents stay."""
     load = _loads(cells, shards)
-    capacity = -(-sum(load) // shards)
+    capacity = math.ceil(sum(load) / shards * (1 + SLACK))
     alone, state = cells.where("members = 1"), cells.where("members > 1")
     of_group, of_part = Window.partitionBy("g"), Window.partitionBy("g", "shard")
-    for turn in range(rounds):
+    linked, least, since = state.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"], math.inf, 0
+    for turn in itertools.count() if rounds is None else range(rounds):
         room = [max(0, capacity - n) for n in load]
-        best = F.max(F.when(_entry(room, F.col("shard")) > 0, F.struct("held", (-F.col("shard")).alias("neg")))).over(of_group)
+        best = F.max(F.when(_entry(room, F.col("shard")) > 0, F.struct("held", F.xxhash64("g", "shard").alias("rank"), "shard"))).over(of_group)
         asking = (
             state.withColumn("held", F.sum("n").over(of_part)).withColumn("best", best)
-            .withColumn("to", (-F.col("best.neg")).cast("int"))
-            .withColumn("asks", F.coalesce((F.col("to") != F.col("shard")) & ((F.col("best.held") > F.col("held")) | ((F.col("best.held") == F.col("held")) & (F.col("to") < F.col("shard")))), F.lit(False)))
+            .withColumn("to", F.col("best.shard"))
+            .withColumn("asks", F.coalesce((F.col("to") != F.col("shard")) & ((F.col("best.held") > F.col("held")) | ((F.col("best.held") == F.col("held")) & (F.col("best.rank") > F.xxhash64("g", "shard")))), F.lit(False)))
         )
         asked = {(r["shard"], r["to"]): r["n"] for r in asking.where("asks").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()}
-        if not asked:
+        least, since = (sum(asked.values()), 0) if sum(asked.values()) < least else (least, since + 1)
+        if not asked or rounds is None and (sum(asked.values()) <= FEW * linked or since >= PATIENCE):
             break
         into = [sum(n for (_, b), n in asked.items() if b == s) for s in range(shards)]
         chance = [0.0] * (shards * shards)
@@ -76,7 +89,7 @@ def propagate(cells: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> D
     return state.unionByName(alone)
 
 
-def assign(docs: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def assign(docs: DataFrame, shards: int = SHARDS, rounds: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard, group of every document."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(text).alias("text_crc32"), F.xxhash64(text, F.crc32(text)).alias("g"))

@@ -242,6 +242,17 @@ def test_shards(spark):
     assert apart(5) < apart(0)
 
 
+def test_small_groups_come_together_at_size(spark):
+    """100,000 rows, 30 % of them in groups of two, three and eight: few groups stay divided."""
+    group = F.when(F.col("id") < 12_000, F.floor(F.col("id") / 2)).when(F.col("id") < 24_000, F.floor(F.col("id") / 3) + 20_000).when(F.col("id") < 30_000, F.floor(F.col("id") / 8) + 40_000)
+    docs = spark.range(100_000).select(F.col("id").alias("doc_id"), F.concat(F.lit("t "), F.coalesce(group, F.col("id") + 100_000).cast("string")).alias("text"))
+    placed = sharding.assign(docs, 24)
+    found = sharding.divided(placed).first()
+    assert found.groups == 10_750 and found.divided_groups / found.groups < 0.02, found
+    sizes = {r["count"] for r in placed.groupBy("shard").count().collect()}
+    assert max(sizes) - min(sizes) <= 1
+
+
 def test_sharding_is_native(spark, docs):
     plan = sharding.assign(docs)._jdf.queryExecution().toString()
     assert not any(x in plan for x in ("Python", "Pandas", "Arrow", "MapPartitions"))
