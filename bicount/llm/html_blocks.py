@@ -5,14 +5,14 @@
    HTML itself marks as something other than content (navigation, page headers and
    footers, asides, forms, notices, adverts, reader comments; by tag, role, or a word of
    the class or id) keep their place but their text does not count.
-2. Every remaining line has its length in characters; a line inside an element that the
-   page marks as its article or main part counts in full there, and a page with such a
-   part has only that part's lines on the curve. Sums over ``WINDOW`` lines make the
-   block curve; links and menus of an unmarked page hardly raise it.
+2. Every remaining line has its length in characters. Sums over ``WINDOW`` lines make the
+   block curve; links and menus hardly raise it. A line inside an element that the page
+   marks as its article or main part is kept whatever the curve, and doesn't raise it for
+   the lines beside that part: these need a surge of their own.
 3. A surge is a block over ``SURGE`` characters whose following blocks are not empty; the
    dive is where the curve falls back to nothing. Text between them is kept, from all
-   such stretches in page order. On a page with a marked part every line of it lies
-   between surge and dive by definition, short ones too.
+   such stretches in page order, with the lines of marked parts among them. Without
+   either every counted line is kept.
 
 Defined results: null or empty html gives an empty text; broken markup (unclosed or
 stray tags, cut-off pages) is read leniently; repeated rows are extracted alike; extra
@@ -175,13 +175,10 @@ def stretches(weights: list[int], window: int = WINDOW, surge: int = SURGE) -> l
 
 def extract(page: str | None) -> str:
     """Main text: its blocks joined by one line feed."""
-    found, any_main = lines(page or "")
-    if any_main:
-        inside = [t for t, _, m in found if m]
-        if inside:
-            return "\n".join(inside)
-    weights = [0 if linked >= LINKED else len(t) for t, linked, _ in found]
-    kept = [found[k][0] for a, b in stretches(weights) for k in range(a, b) if weights[k]]
+    found, _ = lines(page or "")
+    weights = [0 if main or linked >= LINKED else len(t) for t, linked, main in found]
+    surged = {k for a, b in stretches(weights) for k in range(a, b) if weights[k]}
+    kept = [t for k, (t, _, main) in enumerate(found) if main or k in surged]
     return "\n".join(kept) if kept else "\n".join(t for (t, _, _), w in zip(found, weights, strict=True) if w)
 
 

@@ -286,6 +286,16 @@ def test_curve_on_unmarked_pages():
     assert html_blocks.stretches([0, 5, 0, 0, 90, 10, 80, 0, 0, 0, 3]) == [(4, 7)]
 
 
+def test_curve_beside_marked_parts():
+    """A story outside the marked teasers surges; short lines beside a long marked part don't."""
+    story = [prose(25, i) for i in range(4)]
+    cards = "".join(f"<article class='card'><p>teaser {i}</p></article>" for i in range(3))
+    menu = "<ul>" + "".join(f"<li><a href='/{i}'>menu {i}</a></li>" for i in range(8)) + "</ul>"
+    page = f"<body>{menu}{cards}<div>{''.join(f'<p>{t}</p>' for t in story)}</div>{menu}</body>"
+    assert html_blocks.extract(page).split("\n") == ["teaser 0", "teaser 1", "teaser 2", *story]
+    assert html_blocks.extract(f"<p>before</p><article>{''.join(f'<p>{t}</p>' for t in story)}</article><p>after</p>").split("\n") == story
+
+
 def test_pages_keep_their_article(spark, sf):
     rows = html_blocks.main_text(spark.read.parquet(f"{sf}/pages.parquet")).collect()
     assert all(r.n_chars == len(r.text) and r.text for r in rows)
