@@ -130,14 +130,40 @@ def align(item: bytes, texts: list[np.ndarray], penalty: int = PENALTY) -> list[
     return list(zip(np.where(best >> 40 > 0, end - start, 0).tolist(), edits.tolist(), strict=True))
 
 
+def within_budget(text: bytes, region: np.ndarray, n: int) -> tuple[int, int]:
+    """(covered, edits) of the widest part of an item, at least ``n`` long, that some stretch of
+    the band matches with at most ``ERROR`` edits a character; (0, 0) without one.
+
+    Least edits from every start of the part at once, row by row of the item.
+    """
+    item, width = np.frombuffer(text, np.uint8), len(region) - len(text) + 1
+    slope, starts = np.arange(width, dtype=np.int32), np.arange(len(text) - n + 1)
+    least, best = np.full((len(starts), width), 1 << 20, np.int32), (0, 0)
+    for j in range(len(item)):
+        if j < len(starts):
+            least[j] = 0
+        new = least + (region[j : j + width] != item[j])
+        new[:, :-1] = np.minimum(new[:, :-1], least[:, 1:] + 1)
+        least = np.minimum.accumulate(new - slope, axis=1) + slope
+        long = j + 1 - starts[: max(0, j + 2 - n)]
+        if len(long):
+            edits = least[: len(long)].min(1)
+            fit = np.flatnonzero(edits <= ERROR * long)
+            if len(fit) and long[fit[0]] > best[0]:
+                best = int(long[fit[0]]), int(edits[fit[0]])
+    return best
+
+
 def matches(index: Index, docs: list[bytes]) -> list[tuple[int, int, int, int]]:
     """(document, item, characters covered, edits) of every confirmed region."""
     size = np.array([len(d) + 1 for d in docs], np.int64)
     begin = np.concatenate([[0], np.cumsum(size)])
     data = np.frombuffer(b"\0".join(docs) + b"\0", np.uint8)  # no q-gram of an item holds a 0
     pos, item, at = index.hits(data)
+    # items without a q-gram are looked for as they are
+    short = [(d, i, len(t), 0) for i, t in enumerate(index.texts) if 0 < len(t) < Q for d, text in enumerate(docs) if t in text]
     if not len(pos):
-        return []
+        return sorted(short)
     doc = np.searchsorted(begin, pos, side="right") - 1
     need = np.array([needed(len(t)) for t in index.texts], np.int64)
     edits, least = need[item, 1], need[item, 2]
@@ -171,11 +197,14 @@ def matches(index: Index, docs: list[bytes]) -> list[tuple[int, int, int, int]]:
                 if b > a:
                     region[a - lo : b - lo] = np.frombuffer(docs[d], np.uint8)[a:b]
                 regions.append(region)
-            for r, (covered, wrong) in zip(part, align(text, regions), strict=True):
+            for r, region, (covered, wrong) in zip(part, regions, align(text, regions), strict=True):
+                # a part of n characters within the budget scores this much, so the best region does
+                if not (covered >= n and wrong <= ERROR * covered) and covered - 3 * wrong >= (1 - 4 * ERROR) * n:
+                    covered, wrong = within_budget(text, region, n)
                 if covered >= n and wrong <= ERROR * covered:
                     key2 = (int(doc[r]), i)
                     out[key2] = max(out.get(key2, (0, 0)), (covered, -wrong))
-    return [(d, i, covered, -wrong) for (d, i), (covered, wrong) in sorted(out.items())]
+    return sorted([*short, *((d, i, covered, -wrong) for (d, i), (covered, wrong) in out.items())])
 
 
 def blocks(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tuple[int, str]]]:

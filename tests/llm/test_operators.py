@@ -226,6 +226,19 @@ def test_blocks_of_items_give_the_same(spark, sf, docs, monkeypatch):
     assert one == sorted((r.doc_id, tuple(r.item_ids)) for r in decontaminate.contamination(docs, items).collect())
 
 
+def test_a_clean_part_counts_beside_an_edited_one():
+    """180 of 300 characters within the budget are found whatever follows them."""
+    r = random.Random(3)
+    text = "".join(r.choices("abcdefghijklmnop ", k=300)).encode()
+    edited = bytearray(text)
+    for at in [*range(6, 180, 12), *range(182, 300, 5)]:
+        edited[at] = ord("Z")
+    index = decontaminate.Index.of([(1, text.decode())])
+    got = decontaminate.matches(index, [bytes(edited), bytes(edited[:180])])
+    assert [d for d, *_ in got] == [0, 1] and all(n >= 180 and wrong <= 0.1 * n for _, _, n, wrong in got)
+    assert decontaminate.matches(decontaminate.Index.of([(1, "short")]), [b"a short one", b"shor t"]) == [(0, 0, 5, 0)]
+
+
 # ---- sharding (3) ------------------------------------------------------------------------------------
 
 
