@@ -9,7 +9,7 @@ threshold misses every band with probability below ``MISS``.
    stands for it. Copies are never paired.
 2. Stars: in every band bucket each representative is paired with the bucket's smallest
    id. Rows stay linear in bucket members, however large the bucket.
-3. Pairs whose signatures agree too little are left out (``SLACK`` below the threshold);
+3. Pairs whose signatures agree too little are left out (``least_share``; one at the threshold with probability below ``MISS``, too);
    the rest are confirmed on full shingle sets. Confirmed links give components.
 4. Remainder: in buckets that still hold several components, members outside the
    bucket's largest component meet the members of other components block by block, and
@@ -38,7 +38,6 @@ from bicount.llm.store import arrow_rows, ship, stash
 
 ROWS = 5
 MISS = 1e-6
-SLACK = 0.15
 SALTS = 64
 BLOCK = 64
 #: Rows of an Arrow batch where each holds two texts, or two blocks of sets.
@@ -49,6 +48,15 @@ def bands_for(percent: int) -> int:
     return math.ceil(math.log(MISS) / math.log(1 - (percent / 100) ** ROWS))
 
 
+def least_share(percent: int) -> float:
+    """Share of equal signature values below which a pair at the threshold falls with probability under ``MISS``."""
+    n, p = bands_for(percent) * ROWS, percent / 100
+    k, below = 0, 0.0
+    while (below := below + math.comb(n, k) * p**k * (1 - p) ** (n - k)) < MISS:
+        k += 1
+    return (k - 0.5) / n
+
+
 def permutations(n: int, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
     """Odd multipliers and offsets of ``n`` bijections of 32-bit values."""
     rng = np.random.default_rng(seed)
@@ -214,7 +222,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col: s
     """doc_id, n_shingles, component_id, kept for every row of ``docs``."""
     spark = docs.sparkSession
     ship(spark)
-    bands, least = bands_for(percent), percent / 100 - SLACK
+    bands, least = bands_for(percent), least_share(percent)
     all_rows = stash(sketch(docs, size, percent, id_col, text_col), "sketch")
     linked = all_rows.where("n > 0 and doc_id is not null")
 

@@ -362,6 +362,13 @@ def test_min_and_max_estimate_similarity():
     assert (minmax_dedup.signature(np.sort(x), a, b) == minmax_dedup.signature(np.sort(y), a, b)).mean() == pytest.approx(800 / 1200, abs=0.05)
 
 
+@pytest.mark.parametrize("percent", [80, 85])
+def test_few_pairs_at_the_threshold_are_left_out(percent):
+    n, p = minmax_dedup.bands_for(percent) * minmax_dedup.ROWS, percent / 100
+    lost = lambda least: sum(math.comb(n, k) * p**k * (1 - p) ** (n - k) for k in range(n + 1) if k / n < least)
+    assert lost(minmax_dedup.least_share(percent)) < minmax_dedup.MISS < lost(p - 0.15)
+
+
 def test_a_chain_is_one_group(spark):
     base = prose(100, 77).split()
     rows = []
