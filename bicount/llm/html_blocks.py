@@ -5,14 +5,14 @@
    HTML itself marks as something other than content (navigation, page headers and
    footers, asides, forms, notices, adverts, reader comments; by tag, role, or a word of
    the class or id) keep their place but their text does not count.
-2. Every remaining line has its length in characters. Sums over ``WINDOW`` lines make the
-   block curve; links and menus hardly raise it. A line inside an element that the page
-   marks as its article or main part is kept whatever the curve, and doesn't raise it for
-   the lines beside that part: these need a surge of their own.
-3. A surge is a block over ``SURGE`` characters whose following blocks are not empty; the
-   dive is where the curve falls back to nothing. Text between them is kept, from all
-   such stretches in page order, with the lines of marked parts among them. Without
-   either every counted line is kept.
+2. Every remaining line weighs its length in characters; menus, by the share of their text
+   that links hold, weigh nothing. A line of what the page marks as its article or main
+   part weighs ``SURGE`` more, and the border of such a part stands as ``WINDOW`` empty
+   lines on the curve, so that neither side raises the other. Sums over ``WINDOW`` lines
+   make the block curve.
+3. A surge is a line that weighs something in a window over ``SURGE``; the dive comes where
+   no window over ``SURGE`` holds further lines that do. Text between them is kept, from all
+   such stretches in page order. Without any surge every line that weighs is kept.
 
 Defined results: null or empty html gives an empty text; broken markup (unclosed or
 stray tags, cut-off pages) is read leniently; repeated rows are extracted alike; extra
@@ -22,6 +22,7 @@ columns are ignored. Whole pages are read; nothing is capped.
 from __future__ import annotations
 
 import html as entities
+import itertools
 import re
 from collections.abc import Iterator
 
@@ -45,36 +46,39 @@ NEVER = frozenset("head script style noscript template nav aside form footer sel
 CLOSES = {"p": BLOCK - {"body", "html", "head"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "tbody", "tfoot"}, "td": {"td", "th", "tr"}, "th": {"td", "th", "tr"}, "option": {"option", "optgroup"}}
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))*)(?:>|\Z)", re.S)
-_ATTRIBUTE = re.compile(r"(class|id|role|hidden|aria-hidden|style|itemprop)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?", re.I)
+_ATTRIBUTE = re.compile(r"([^\s\"'>/=]+)(?:\s*=\s*(\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z)|[^\s\"'>]+))?")
 _SPACE = re.compile(r"\s+")
 #: Words of class and id names that mark something other than the article.
 _ASIDE = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisements?|advertising|adbox|adslot|banner|sponsor(?:ed|s)?|promo(?:tion)?s?|nav(?:bar|igation)?|menus?|sidebars?|side-?bar|widgets?|breadcrumbs?|footer|site-?header|page-?header|masthead|topbar|cookies?|consent|gdpr|notices?|popup|modal|overlay|newsletter|subscribe|subscription|signup|sign-up|login|share|sharing|social|related|recommended|comments?|comment-?list|commentlist|respond|replies|disqus|discussion|pagination|pager|toolbar|toc|copyright|legal|disclaimer|skip|search|form)(?=$|[\s_-])", re.I)
+    r"(?:^|[\s_-])(?:ads?|adverts?|advertisements?|advertising|adbox|adslot|banner|sponsor(?:ed|s)?|promo(?:tion)?s?|nav(?:bar|igation)?|menus?|sidebars?|side-?bar|widgets?|breadcrumbs?|footer|site-?header|page-?header|masthead|topbar|cookies?|consent|gdpr|notices?|popup|modal|overlay|newsletter|subscribe|subscription|signup|sign-up|login|share|sharing|social|related|recommended|comments?|comment-?list|commentlist|respond|replies|disqus|discussion|pagination|pager|toolbar|toc)(?=$|[\s_-])", re.I)
+#: Further ones, which an article may well use for its own parts.
+_OUTSIDE = re.compile(r"(?:^|[\s_-])(?:copyright|legal|disclaimer|skip|search|form)(?=$|[\s_-])", re.I)
 _ROLE = frozenset("navigation banner contentinfo complementary search form menu menubar dialog alert alertdialog note toolbar".split())
 _MAIN_CLASS = re.compile(r"(?:^|[\s_-])(?:article(?:-?body|-?content|-?text)?|post-?(?:body|content|text)|entry-?content|main-?content|story-?body|content-?body)(?=$|\s)", re.I)
 
 
 def _marks(tag: str, attributes: str, in_main: bool) -> tuple[bool, bool]:
     """(text doesn't count, is the page's main part)."""
-    found = {m[1].lower(): (m[2] or "").strip("\"'") for m in _ATTRIBUTE.finditer(attributes)} if "=" in attributes or "hidden" in attributes else {}
+    found: dict[str, str] = {}
+    for m in _ATTRIBUTE.finditer(attributes):
+        found.setdefault(m[1].lower(), (m[2] or "").strip("\"'"))
     names, role = f"{found.get('class', '')} {found.get('id', '')}", found.get("role", "").lower()
     main = tag in ("article", "main") or role in ("main", "article") or "articlebody" in found.get("itemprop", "").lower() or bool(_MAIN_CLASS.search(names))
     skip = tag in NEVER or role in _ROLE or "hidden" in found or found.get("aria-hidden") == "true" or "display:none" in found.get("style", "").replace(" ", "").lower()
     if tag == "header" and not in_main:
         skip = True
-    if tag not in ("html", "body") and _ASIDE.search(names) and not (main and tag in ("article", "main") and not re.search(r"comment", names, re.I)):
+    if tag not in ("html", "body") and (_ASIDE.search(names) or not in_main and _OUTSIDE.search(names)) and not (main and tag in ("article", "main") and not re.search(r"comment", names, re.I)):
         skip = True
     return skip, main and not skip
 
 
-def lines(page: str) -> tuple[list[tuple[str, float, bool]], bool]:
-    """((text, share of it in links, in a main part) of every counted line, any main part)."""
+def lines(page: str) -> list[tuple[str, float, bool]]:
+    """(text, share of it in links, in a main part) of every counted line."""
     out: list[tuple[str, float, bool]] = []
     words: list[str] = []
     linked = 0
     stack: list[tuple[str, bool, bool]] = []  # tag, starts a part that doesn't count, starts a main part
     skipped = mains = links = 0
-    any_main = False
 
     def end_line() -> None:
         nonlocal linked
@@ -142,7 +146,6 @@ def lines(page: str) -> tuple[list[tuple[str, float, bool]], bool]:
         main = main and not skipped
         stack.append((tag, skip, main))
         skipped, mains, links = skipped + skip, mains + main, links + (tag == "a")
-        any_main = any_main or main
         if tag in RAW:
             close = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
             if not skipped and tag == "textarea":
@@ -150,21 +153,26 @@ def lines(page: str) -> tuple[list[tuple[str, float, bool]], bool]:
             at = close.end() if close else len(page)
             pop()
     end_line()
-    return out, any_main
+    return out
+
+
+def curve(weights: list[int], window: int = WINDOW) -> list[int]:
+    """Sum of the ``window`` lines that end at each line, and of those that end up to
+    ``window`` - 1 lines after the last."""
+    total = list(itertools.accumulate(weights, initial=0))
+    n = len(weights)
+    return [total[min(i + 1, n)] - total[max(i + 1 - window, 0)] for i in range(n + window - 1)]
 
 
 def stretches(weights: list[int], window: int = WINDOW, surge: int = SURGE) -> list[tuple[int, int]]:
     """[start, end) of the lines between surge and dive points of the block curve."""
-    n = len(weights)
-    total = [0]
-    for w in weights:
-        total.append(total[-1] + w)
-    block = [total[min(i + window, n)] - total[i] for i in range(n)]
+    n, block = len(weights), curve(weights, window)
     out, i = [], 0
     while i < n:
-        if block[i] > surge and weights[i] and any(block[i + 1 : i + window] or [1]):
+        if weights[i] and max(block[i : i + window]) > surge:
             j = i + 1
-            while j < n and (weights[j] or block[j] > surge):
+            # a line's own blocks are those of the windows that hold it
+            while j < n and (weights[j] or max(block[j : j + window]) > surge and any(weights[j : j + window])):
                 j += 1
             out.append((i, j))
             i = j
@@ -175,11 +183,17 @@ def stretches(weights: list[int], window: int = WINDOW, surge: int = SURGE) -> l
 
 def extract(page: str | None) -> str:
     """Main text: its blocks joined by one line feed."""
-    found, _ = lines(page or "")
-    weights = [0 if main or linked >= LINKED else len(t) for t, linked, main in found]
-    surged = {k for a, b in stretches(weights) for k in range(a, b) if weights[k]}
-    kept = [t for k, (t, _, main) in enumerate(found) if main or k in surged]
-    return "\n".join(kept) if kept else "\n".join(t for (t, _, _), w in zip(found, weights, strict=True) if w)
+    weights: list[int] = []
+    place: list[int] = []  # of each line on the curve
+    found, before = lines(page or ""), None
+    for text, linked, main in found:
+        if before is not None and main != before:
+            weights += [0] * WINDOW
+        before = main
+        place.append(len(weights))
+        weights.append(len(text) + SURGE if main else 0 if linked >= LINKED else len(text))
+    kept = {k for i, j in stretches(weights) for k in range(i, j)} or set(place)
+    return "\n".join(text for (text, _, _), k in zip(found, place, strict=True) if k in kept and weights[k])
 
 
 def main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
