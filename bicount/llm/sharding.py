@@ -8,14 +8,16 @@ members, of equal ones the one a hash of group and shard prefers, so that reques
 both ways between shards; cells elsewhere ask to move there unless more members are where
 they are. Requests between two shards are met up to a quota: the room of the target plus
 what leaves it in exchange. While cells move, shards may hold ``SLACK`` more than their
-share. Which requests are met is decided by a hash, so no task holds a shard's queue.
+share, lone documents not counted. Which requests are met is decided by a hash, so no task holds a shard's queue.
 Groups larger than a shard spill into the next one that has room. Rounds go on until
 few cells ask, or ``PATIENCE`` rounds in a row have not made them fewer.
 
-The last step makes sizes exact (law ``rows``: counts at most one apart): rows are laid
-out by (shard, group) and cut at equal counts, so only groups on the cut lines are
-divided further. Positions come from counts of small pieces of that order (large groups
-by lane), never from sorting everything in one task.
+The last step makes sizes exact (law ``rows``: counts at most one apart). A shard keeps
+its linked documents up to its count, groups one after another; what is beyond it and all
+lone documents fill the places left over, in order. So besides groups that propagation
+left apart, only the group on an overfull shard's limit is divided. Positions come from
+counts of small pieces of that order (large groups by lane), never from sorting everything
+in one task.
 
 DataFrame functions only; of the documents the driver sees matrices of
 shards x shards and sums per shard.
@@ -41,7 +43,7 @@ SLACK = 0.05
 #: Share of the linked rows that may still ask when rounds end, and rounds without a new low of it.
 FEW = 0.001
 PATIENCE = 3
-LANES = 64
+LANES = 4096
 LARGE = 2_000
 BUCKET_ROWS = 500
 
@@ -58,12 +60,11 @@ def _loads(cells: DataFrame, shards: int) -> list[int]:
     return out
 
 
-def propagate(cells: DataFrame, shards: int = SHARDS, rounds: int | None = None) -> DataFrame:
-    """New shards of cells (g, lane, n, members, shard), after ``rounds`` or when they
-    settle; cells of lone documents stay."""
-    load = _loads(cells, shards)
-    capacity = math.ceil(sum(load) / shards * (1 + SLACK))
-    alone, state = cells.where("members = 1"), cells.where("members > 1")
+def propagate(state: DataFrame, n_rows: int, shards: int = SHARDS, rounds: int | None = None) -> DataFrame:
+    """New shards of cells (g, lane, n, members, shard) of linked documents, after ``rounds``
+    or when they settle; lone documents, which go anywhere, leave room for them."""
+    load = _loads(state, shards)
+    capacity = math.ceil(n_rows / shards * (1 + SLACK))
     of_group, of_part = Window.partitionBy("g"), Window.partitionBy("g", "shard")
     linked, least, since = state.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"], math.inf, 0
     for turn in itertools.count() if rounds is None else range(rounds):
@@ -85,8 +86,8 @@ def propagate(cells: DataFrame, shards: int = SHARDS, rounds: int | None = None)
         coin = F.pmod(F.xxhash64("g", "lane", F.lit(turn)), F.lit(1 << 30)) / float(1 << 30)
         goes = F.col("asks") & (coin < _entry(chance, (F.col("shard") * shards + F.col("to")).cast("int")))
         state = stash(asking.select("g", "lane", "n", "members", F.when(goes, F.col("to")).otherwise(F.col("shard")).cast("int").alias("shard")), f"round-{turn}")
-        load = _loads(state.unionByName(alone), shards)
-    return state.unionByName(alone)
+        load = _loads(state, shards)
+    return state
 
 
 def assign(docs: DataFrame, shards: int = SHARDS, rounds: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -95,28 +96,41 @@ def assign(docs: DataFrame, shards: int = SHARDS, rounds: int | None = None, id_
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(text).alias("text_crc32"), F.xxhash64(text, F.crc32(text)).alias("g"))
     rows = stash(rows.withColumn("lane", F.pmod(F.xxhash64("doc_id", F.lit("lane")), F.lit(LANES)).cast("int")), "rows")
     cells = rows.groupBy("g", "lane").agg(F.count("*").alias("n"))
-    cells = cells.withColumn("members", F.sum("n").over(Window.partitionBy("g")))
-    cells = stash(cells.withColumn("shard", F.pmod(F.xxhash64("g", F.when(F.col("members") > 1, F.col("lane")).otherwise(-1)), F.lit(shards)).cast("int")), "cells")
-    placed = propagate(cells, shards, rounds).select("g", "lane", "shard", (F.col("members") > LARGE).alias("large"))
-
+    cells = cells.withColumn("members", F.sum("n").over(Window.partitionBy("g"))).where("members > 1")
+    cells = stash(cells.withColumn("shard", F.pmod(F.xxhash64("g", "lane"), F.lit(shards)).cast("int")), "cells")
     n_rows = rows.count()
+    placed = propagate(cells, n_rows, shards, rounds).select("g", "lane", "shard", (F.col("members") > LARGE).alias("large"))
+
+    base, extra = divmod(n_rows, shards)
+    share = [base + (s < extra) for s in range(shards)]
     buckets = max(16, -(-n_rows // (shards * BUCKET_ROWS)))
-    laid = rows.join(placed, ["g", "lane"]).withColumns({"bucket": F.pmod(F.xxhash64("g", F.lit("bucket")), F.lit(buckets)), "strip": F.when(F.col("large"), F.col("lane")).otherwise(-1)})
+    # lone documents lie in as many queues, numbered -1 and below
+    queue = -1 - F.pmod(F.xxhash64("g", "doc_id"), F.lit(shards)).cast("int")
+    laid = rows.join(placed, ["g", "lane"], "left").withColumns({"shard": F.coalesce("shard", queue), "large": F.coalesce("large", F.lit(False))})
+    laid = laid.withColumns({"bucket": F.pmod(F.xxhash64("g", F.lit("bucket")), F.lit(buckets)), "strip": F.when(F.col("large"), F.col("lane")).otherwise(-1)})
     piece = ["shard", "bucket", "strip"]
-    sizes = laid.groupBy(*piece).agg(F.count("*").alias("n"))
-    of_shard = {r["shard"]: r["n"] for r in sizes.groupBy("shard").agg(F.sum("n").alias("n")).collect()}  # one row a shard
-    starts = [sum(of_shard.get(t, 0) for t in range(s)) for s in range(shards)]
+    sizes = stash(laid.groupBy(*piece).agg(F.count("*").alias("n")), "pieces")
+    linked = {r["shard"]: r["n"] for r in sizes.groupBy("shard").agg(F.sum("n").alias("n")).collect()}  # one row a shard and queue
+    stays = [min(linked.get(s, 0), share[s]) for s in range(shards)]
+    over = list(itertools.accumulate((linked.get(s, 0) - stays[s] for s in range(shards)), initial=0))
+    waits = list(itertools.accumulate((linked.get(-1 - s, 0) for s in range(shards)), initial=over[-1]))
+    free = list(itertools.accumulate((share[s] - stays[s] for s in range(shards)), initial=0))
+
     earlier = Window.partitionBy("shard").orderBy("bucket", "strip").rowsBetween(Window.unboundedPreceding, -1)
     sizes = sizes.select(*piece, F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("before"))
     inside = Window.partitionBy(*piece).orderBy("g", "doc_id", "size")
-    position = (_entry(starts, F.col("shard")) + F.col("before") + F.row_number().over(inside) - 1).cast("long")
-    base, extra = divmod(n_rows, shards)
-    wide = extra * (base + 1)
-    shard = F.when(F.col("p") < wide, F.floor(F.col("p") / (base + 1))).otherwise(extra + F.floor((F.col("p") - wide) / max(base, 1))).cast("int")
-    begin = F.col("shard") * base + F.least(F.col("shard"), F.lit(extra))
+    lone = F.col("shard") < 0
+    kept = ~lone & (F.col("at") < _entry(stays, F.col("shard")))
+    queued = F.when(lone, F.col("at") + _entry(waits, -1 - F.col("shard"))).otherwise(F.col("at") + _entry([o - k for o, k in zip(over, stays, strict=False)], F.col("shard"))).cast("long")
+    fills = sum((F.col("q") >= n).cast("int") for n in free[1:-1]) if shards > 1 else F.lit(0)
     return (
-        laid.join(sizes, piece).withColumn("p", position).withColumn("shard", shard)
-        .select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", (F.col("p") - begin).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), F.col("g").alias("group_hash"))
+        laid.join(sizes, piece).withColumn("at", F.col("before") + F.row_number().over(inside) - 1)
+        .withColumns({"kept": kept, "q": queued}).withColumn("fills", fills)
+        .select(
+            "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), F.when(F.col("kept"), F.col("shard")).otherwise(F.col("fills")).alias("shard"),
+            F.when(F.col("kept"), F.col("at")).otherwise(F.col("q") + _entry([k - f for k, f in zip(stays, free, strict=False)], F.col("fills"))).cast("long").alias("slot"),
+            F.lit(None).cast("int").alias("grown_shard"), F.col("g").alias("group_hash"),
+        )
     )
 
 
