@@ -1,6 +1,6 @@
 """Toxicity: linear classifier over character n-grams scaled by naive Bayes ratios.
 
-Features are hashed n-grams (``SIZES`` characters as bytes, lower-cased, with word
+Features are hashed n-grams (``SIZES`` characters, A to Z lower-cased, with word
 boundaries) present in a text. From at most ``SAMPLE`` labelled documents the smoothed
 log-count ratio between the classes is computed for every n-gram; those whose share
 differs clearly between classes stay, and a logistic regression is fitted on presence
@@ -49,13 +49,17 @@ def word_grams(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarr
     buf[inner] = data[(np.repeat(s, n) + body - 1)[inner]]
     prefix = bs.prefix_hash(buf)
     owner = bs.owner(n)
+    first = np.flatnonzero((buf & 0xC0) != 0x80)  # bytes that begin a character
+    word = owner[first]
+    edge = np.concatenate([[0], np.cumsum(np.bincount(word, minlength=len(n)))])
+    k = np.arange(len(first))
+    left = edge[word + 1] - k  # characters from here to the word's end
+    begin = np.append(first, len(buf))
     grams, own = [], []
     for size in SIZES:
-        left = np.repeat(n, n) - body  # bytes from here to the word's end
-        first = (left >= size) | (body == 0)
-        p = np.flatnonzero(first)
-        grams.append(bs.span_hash(buf, p, p + np.minimum(size, left[p]), prefix))
-        own.append(owner[p])
+        p = np.flatnonzero((left >= size) | (k == edge[word]))
+        grams.append(bs.span_hash(buf, first[p], begin[p + np.minimum(size, left[p])], prefix))
+        own.append(word[p])
     return (np.concatenate(grams) & np.uint64(BUCKETS - 1)).astype(np.int64), np.concatenate(own)
 
 
