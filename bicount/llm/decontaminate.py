@@ -12,7 +12,12 @@ apart. So:
    the lemma's count go.
 3. What remains is verified by local alignment inside the band. A region counts if it
    covers ``n`` item characters within the edit budget, where ``n`` is ``COVER`` of the
-   item, at least ``LEAST`` and at most ``MOST`` (shorter items: the whole item).
+   item, at least ``LEAST`` and at most ``MOST`` (shorter items: the whole item). Items
+   under 40 bytes get as many edits as still leave a whole q-gram.
+
+Items over ``PART`` bytes are looked for in parts that overlap by more than ``MOST``, so
+no region is lost and ``covered`` is that of the widest part. Hits are expanded at most
+``HITS`` at a time, by fewer texts or by part of the items, however common a q-gram is.
 
 The index holds a block of items of at most ``BLOCK`` characters and is broadcast; larger
 benchmarks pass as several blocks, one after the other over the same rows.
@@ -39,6 +44,8 @@ ERROR = 0.1
 COVER, LEAST, MOST = 0.6, 64, 400
 BLOCK = 1 << 20
 CHUNK = 1 << 20
+PART, OVERLAP = 1 << 13, 1 << 10
+HITS = 1 << 22
 PENALTY = 3
 _FILTER_BITS = 22
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
@@ -62,11 +69,17 @@ def needed(size: int) -> tuple[int, int, int]:
     """(characters n to cover, edits k, shared q-grams) for an item of ``size`` bytes."""
     n = min(size, max(LEAST, int(np.ceil(COVER * size))), MOST)
     k = int(ERROR * n)
-    while k and n - Q + 1 - k * Q < 2:
+    while k and n - Q + 1 - k * Q < 1:
         k -= 1
     return n, k, max(1, n - Q + 1 - k * Q)
 
 
+def in_parts(text: bytes) -> list[bytes]:
+    if len(text) <= PART:
+        return [text]
+    return [text[i : i + PART] for i in range(0, len(text) - OVERLAP, PART - OVERLAP)]
+
+
 @dataclass
 class Index:
     names: list[int]
@@ -78,7 +91,8 @@ class Index:
 
     @classmethod
     def of(cls, items: list[tuple[int, str]]) -> Index:
-        texts = [normal(t) for _, t in items]
+        parts = [(n, part) for n, t in items for part in in_parts(normal(t))]
+        names, texts = [n for n, _ in parts], [t for _, t in parts]
         found = [grams(np.frombuffer(t, np.uint8)) for t in texts]
         key = np.concatenate([*found, np.zeros(0, np.uint64)])
         item = np.repeat(np.arange(len(found)), [len(g) for g in found]) if found else np.zeros(0, np.int64)
@@ -86,18 +100,25 @@ class Index:
         order = np.argsort(key, kind="stable")
         maybe = np.zeros(1 << _FILTER_BITS, bool)
         maybe[cls.slot(key)] = True
-        return cls([n for n, _ in items], texts, key[order], item[order], at[order], maybe)
+        return cls(names, texts, key[order], item[order], at[order], maybe)
 
     @staticmethod
     def slot(key: np.ndarray) -> np.ndarray:
         return (key * _MULTIPLIER) >> np.uint64(64 - _FILTER_BITS)
 
-    def hits(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(text position, item, item position)."""
+    def only(self, first: int, last: int) -> Index:
+        """The postings of some items."""
+        mine = (self.item >= first) & (self.item < last)
+        return Index(self.names, self.texts, self.key[mine], self.item[mine], self.at[mine], self.maybe)
+
+    def hits(self, data: np.ndarray, most: int = HITS) -> tuple[np.ndarray, np.ndarray, np.ndarray] | None:
+        """(text position, item, item position); None if there are over ``most``."""
         g = grams(data)
         pos = np.flatnonzero(self.maybe[self.slot(g)])
         lo = np.searchsorted(self.key, g[pos], side="left")
         n = np.searchsorted(self.key, g[pos], side="right") - lo
+        if n.sum() > most:
+            return None
         where = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
         return np.repeat(pos, n), self.item[where], self.at[where]
 
@@ -155,15 +176,27 @@ def within_budget(text: bytes, region: np.ndarray, n: int) -> tuple[int, int]:
 
 
 def matches(index: Index, docs: list[bytes]) -> list[tuple[int, int, int, int]]:
-    """(document, item, characters covered, edits) of every confirmed region."""
+    """(document, item, characters covered, edits) of every confirmed region's document and item."""
+    # items without a q-gram are looked for as they are
+    short = [(d, i, len(t), 0) for i, t in enumerate(index.texts) if 0 < len(t) < Q for d, text in enumerate(docs) if t in text]
+    return sorted([*short, *aligned(index, docs, 0, len(index.texts))])
+
+
+def aligned(index: Index, docs: list[bytes], first_item: int, last_item: int) -> list[tuple[int, int, int, int]]:
+    """The same for items with q-grams, numbered from ``first_item`` on."""
     size = np.array([len(d) + 1 for d in docs], np.int64)
     begin = np.concatenate([[0], np.cumsum(size)])
     data = np.frombuffer(b"\0".join(docs) + b"\0", np.uint8)  # no q-gram of an item holds a 0
-    pos, item, at = index.hits(data)
-    # items without a q-gram are looked for as they are
-    short = [(d, i, len(t), 0) for i, t in enumerate(index.texts) if 0 < len(t) < Q for d, text in enumerate(docs) if t in text]
+    found = index.hits(data)
+    if found is None and len(docs) > 1:
+        half = len(docs) // 2
+        return aligned(index, docs[:half], first_item, last_item) + [(d + half, *rest) for d, *rest in aligned(index, docs[half:], first_item, last_item)]
+    if found is None and last_item - first_item > 1:
+        half = (first_item + last_item) // 2
+        return aligned(index.only(first_item, half), docs, first_item, half) + aligned(index.only(half, last_item), docs, half, last_item)
+    pos, item, at = found or index.hits(data, 1 << 62)
     if not len(pos):
-        return sorted(short)
+        return []
     doc = np.searchsorted(begin, pos, side="right") - 1
     need = np.array([needed(len(t)) for t in index.texts], np.int64)
     edits, least = need[item, 1], need[item, 2]
@@ -204,7 +237,7 @@ def matches(index: Index, docs: list[bytes]) -> list[tuple[int, int, int, int]]:
                 if covered >= n and wrong <= ERROR * covered:
                     key2 = (int(doc[r]), i)
                     out[key2] = max(out.get(key2, (0, 0)), (covered, -wrong))
-    return sorted([*short, *((d, i, covered, -wrong) for (d, i), (covered, wrong) in out.items())])
+    return [(d, i, covered, -wrong) for (d, i), (covered, wrong) in out.items()]
 
 
 def blocks(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tuple[int, str]]]:
@@ -230,6 +263,8 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
     spark = docs.sparkSession
     ship(spark)
     keep = keep or []
+    if clash := {"doc_id", "_text", "item_ids", "covered", "edits", "n_items", "contaminated", "kept"} & set(keep):
+        raise ValueError(f"results have these names: {sorted(clash)}")
     empty = F.array().cast("array<long>")
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("_text"), empty.alias("item_ids"), F.lit(0).cast("long").alias("covered"), F.lit(0).cast("long").alias("edits"), *[F.col(c) for c in keep])
     schema = rows.schema
@@ -253,7 +288,7 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
                         found[d].append(index.names[k])
                         if n > covered[d]:
                             covered[d], edits[d] = n, wrong
-                    cols = [pa.array([sorted(x) for x in found], pa.list_(pa.int64())), pa.array(covered, pa.int64()), pa.array(edits, pa.int64())]
+                    cols = [pa.array([sorted(set(x)) for x in found], pa.list_(pa.int64())), pa.array(covered, pa.int64()), pa.array(edits, pa.int64())]
                     rest = [batch.column(k)[i:j] for k in range(5, batch.num_columns)]
                     yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], batch.column(1)[i:j], *cols, *rest], names=schema.names)
                     i = j
