@@ -1,4 +1,12 @@
-"""Row filters by a verdict on the text, with every column kept as it is."""
+"""Row filters by a verdict on the text, with every column kept as it is.
+
+Defined results: a null text is judged as the empty text. The classifier scores it by its
+intercept; the rules reject it (fewer than 20 words); it is near to no other document and
+holds no benchmark passage, so the last two filters keep it. Repeated rows with an id are
+judged alike and become one row in ``one_of_each_group``, where rows without an id stay.
+Ties between equal rows don't show, as these are equal; empty tables stay empty; further
+columns, whatever their names, are carried along.
+"""
 
 from __future__ import annotations
 

@@ -19,14 +19,16 @@ _stashed: list[tuple[SparkSession, str]] = []
 def shared_dir(spark: SparkSession) -> str:
     """Folder every executor sees.
 
-    A session that names ``spark.checkpoint.dir`` decides; only a session without
-    it (tests, a laptop) gets a folder of its own under the temporary directory.
+    A session that names ``spark.checkpoint.dir`` decides; only a session of one machine
+    without it (tests, a laptop) gets a folder of its own under the temporary directory.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         named = current.get() if current.isDefined() else None
     if not named:
+        if spark.sparkContext.master.partition("[")[0] != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         named = "file://" + tempfile.mkdtemp(prefix="bicount-checkpoint-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -46,6 +48,11 @@ def stash(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def remember(spark: SparkSession, path: str) -> None:
+    """Remove this folder, too, when the driver process ends."""
+    _stashed.append((spark, path))
+
+
 @contextlib.contextmanager
 def arrow_rows(spark: SparkSession, rows: int) -> Iterator[None]:
     """Arrow batches of at most ``rows`` rows for the jobs run inside; wide rows need it."""

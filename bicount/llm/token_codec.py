@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bicount.llm import tokens
-from bicount.llm.store import _stashed, shared_dir, ship
+from bicount.llm.store import remember, shared_dir, ship
 
 LIMIT = 20
 STEP = 256
@@ -230,7 +230,7 @@ def write(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "t
     enc = tokens.encoder(vocabulary)
     dtype, alphabet = enc.dtype, enc.library.get_vocab_size()
     raw = f"{shared_dir(spark)}/stash-{uuid.uuid4().hex}"
-    _stashed.append((spark, raw))
+    remember(spark, raw)
     plain = encode_texts(docs, id_col, text_col, vocabulary, end_id)
     plain.write.option("compression", "zstd").parquet(f"{raw}/ids")
     encoded = spark.read.schema(plain.schema).parquet(f"{raw}/ids")
@@ -308,6 +308,6 @@ def round_trip(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """Write all documents to the shared folder and return what the files hold."""
     spark = docs.sparkSession
     path = f"{shared_dir(spark)}/stash-{uuid.uuid4().hex}"
-    _stashed.append((spark, path))
+    remember(spark, path)
     write(docs, path, id_col, text_col, vocabulary, end_id)
     return read(spark, path, with_ids=False)
