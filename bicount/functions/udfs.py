@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -84,9 +85,11 @@ class _SyntheticReader(DataSourceReader):
         return [InputPartition(i) for i in range(self.parts)]
 
     def read(self, partition: InputPartition) -> Iterator[tuple[int, int]]:
-        rng = np.random.default_rng([self.seed, partition.value])
-        n = self.m // self.parts + (partition.value < self.m % self.parts)
-        yield from zip(rng.integers(1, self.n_l + 1, n).tolist(), rng.integers(1, self.n_r + 1, n).tolist(), strict=True)
+        """The same ends as ``generate.synthetic_bipartite`` without skew, duplicates included."""
+        step = -(-self.m // self.parts)
+        unit = lambda i, s: int(hashlib.md5(f"{self.seed}:{i}:{s}".encode()).hexdigest()[:15], 16) / float(1 << 60)
+        for i in range(partition.value * step, min(self.m, (partition.value + 1) * step)):
+            yield int(unit(i, 0) * self.n_l) + 1, int(unit(i, 1) * self.n_r) + 1
 
 
 def register(spark: SparkSession) -> None:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -58,11 +60,66 @@ def butterflies_per_edge(g: BipartiteGraph) -> DataFrame:
     return g.edges.join(per, ["l", "r"], "left").select("l", "r", F.coalesce("bf", F.lit(0)).alias("bf"))
 
 
-def butterflies_through(g: BipartiteGraph, left: DataFrame) -> DataFrame:
-    """Total over pairs of the listed left vertices (column l)."""
-    from bicount.operators.graph import induced
+def _holds(rows: DataFrame, vertices: list[int], names: str) -> DataFrame:
+    for v in vertices:
+        rows = rows.where(F.lit(v).cast("long").isin(*[F.col(n) for n in names]))
+    return rows
+
+
+def _around(g: BipartiteGraph, left: list[int], right: list[int]) -> BipartiteGraph:
+    """Edges of left vertices that share a neighbour with, or are, one listed vertex: all cycles through it lie there."""
+    near = g.edges.where(F.col("l") == left[0]) if left else g.edges.where(F.col("r") == right[0])
+    if left:
+        keep = g.edges.join(near.select("r").distinct(), "r", "left_semi").select("l").distinct()
+    else:
+        first = near.select("l").distinct()
+        hop = g.edges.join(first, "l", "left_semi").select("r").distinct()
+        keep = g.edges.join(hop, "r", "left_semi").select("l").distinct()
+    return BipartiteGraph(g.edges.join(keep, "l", "left_semi").select("l", "r"))
+
 
-    return butterflies(induced(g, left=left))
+def butterflies_through(g: BipartiteGraph, left: Iterable[int] = (), right: Iterable[int] = ()) -> DataFrame:
+    """Total of butterflies that contain all listed vertices; none listed: all butterflies.
+
+    More than two vertices of a side are never in one butterfly.
+    """
+    left, right = sorted(set(left)), sorted(set(right))
+    if not left and not right:
+        return butterflies(g)
+    if len(left) > 2 or len(right) > 2:
+        return g.edges.where("false").agg(_total(F.lit(1)))
+    if not left:
+        return butterflies_through(g.flip(), right, left)
+    e = g.edges
+    mine = e.where(F.col("l") == left[0]).select("r").distinct()
+    other = e.join(mine, "r", "left_semi").where(F.col("l") != left[0])  # edges of others to shared neighbours
+    if len(left) == 2:
+        other = other.where(F.col("l") == left[1])
+    has = [F.coalesce(F.max((F.col("r") == x).cast("int")), F.lit(0)) == 1 for x in right]
+    per = other.groupBy("l").agg(F.count("*").alias("xi"), *[h.alias(f"h{i}") for i, h in enumerate(has)])
+    for i in range(len(right)):
+        per = per.where(f"h{i}")
+    local = [butterfly_local("xi"), F.col("xi") - 1, F.lit(1)][len(right)]
+    return per.agg(_total(local))
+
+
+def bitriangles_through(g: BipartiteGraph, left: Iterable[int] = (), right: Iterable[int] = ()) -> DataFrame:
+    """Total of bi-triangles that contain all listed vertices; none listed: all.
+
+    Left sets come from the triples' local counts; sets with right vertices list the
+    cycles around one of their vertices.
+    """
+    left, right = sorted(set(left)), sorted(set(right))
+    if not left and not right:
+        return bitriangles(g)
+    if len(left) > 3 or len(right) > 3:
+        return g.edges.where("false").agg(_total(F.lit(1)))
+    if not left:
+        return bitriangles_through(g.flip(), right, left)
+    near = _around(g, left, right)
+    if not right:
+        return _holds(triple_counts(near), left, "uvw").agg(_total(F.col("f")))
+    return _holds(_holds(enumerate_bitriangles(near), left, "uvw"), right, "xyz").agg(_total(F.lit(1)))
 
 
 def triangles(g: BipartiteGraph) -> DataFrame:

@@ -5,39 +5,30 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from bicount.functions.local import binom3
 from bicount.operators import exact
-from bicount.operators.graph import BipartiteGraph, degrees
+from bicount.operators.graph import BipartiteGraph, prepare
+from bicount.operators.sampling import METHODS, median_of_means
 
 FEATURES = ["f_butterfly", "f_path3", "f_star_l", "f_star_r"]
 
 
-def graphlet_features(g: BipartiteGraph, mode: str = "exact", t: int = 500, seed: int = 42) -> DataFrame:
-    """One row per graph key; ``approx`` estimates butterflies and paths per key from t draws of each."""
+def graphlet_features(g: BipartiteGraph, mode: str = "exact", t: int = 500, c: int = 1, seed: int = 42) -> DataFrame:
+    """One row per graph key; ``approx`` estimates every count from t draws a run of pairs and of edges.
+
+    A star of either side is found from a uniform edge at its centre: m / d x C(d, 3).
+    """
     if mode == "exact":
         return exact.graphlets(g)
-    key = g.by[0]
-    from pyspark.sql import Window
-
-    from bicount.functions.local import binom3, butterfly_local, three_path_local
-    from bicount.operators.graph import portable_id
-
-    dl, dr = degrees(g, "l"), degrees(g, "r")
-    e = g.edges.join(dl.select(key, F.col("id").alias("l"), F.col("d").alias("d_u")), [key, "l"]).join(dr.select(key, F.col("id").alias("r"), F.col("d").alias("d_r")), [key, "r"])
-    e = e.withColumn("rank", (F.row_number().over(Window.partitionBy(key).orderBy("l", "r")) - 1).cast("long")).withColumn("m", F.count("*").over(Window.partitionBy(key)))
-    sizes = e.groupBy(key).agg(F.count("*").alias("m"))
-    draws = sizes.withColumn("draw", F.explode(F.sequence(F.lit(0), F.lit(t - 1))))
-    pick = lambda s: portable_id(F.concat_ws(":", F.lit(seed), key, "draw", F.lit(s))) % F.col("m")
-    draws = draws.select(key, "draw", "m", pick(0).alias("k0"), pick(1).alias("k1"))
-    end = lambda k, n: e.select(key, F.col("rank").alias(k), F.col("l").alias(n), F.col("d_u").alias(f"d_{n}"))
-    pairs = draws.join(end("k0", "u"), [key, "k0"]).join(end("k1", "v"), [key, "k1"])
-    near = pairs.where("u <> v").select(key, "u", "v").distinct()
-    hop = lambda n: g.edges.select(key, F.col("l").alias(n), "r")
-    xi = near.join(hop("u"), [key, "u"]).join(hop("v"), [key, "v", "r"]).groupBy(key, "u", "v").agg(F.count("*").alias("xi"))
-    est = F.when(F.col("u") == F.col("v"), 0.0).otherwise(butterfly_local("xi") * (F.col("m") / F.col("d_u")) * (F.col("m") / F.col("d_v")) / 2)
-    bf = pairs.join(xi, [key, "u", "v"], "left").groupBy(key).agg(F.avg(F.coalesce(est, F.lit(0.0))).alias("f_butterfly"))
-    p3 = draws.join(e.select(key, F.col("rank").alias("k0"), "d_u", "d_r"), [key, "k0"]).groupBy(key).agg(F.avg(three_path_local("d_u", "d_r") * F.col("m")).alias("f_path3"))
-    star = lambda d, n: d.groupBy(key).agg(F.sum(binom3("d")).cast("double").alias(n))
-    return bf.join(p3, key).join(star(dl, "f_star_l"), key).join(star(dr, "f_star_r"), key).select(key, *FEATURES)
+    g = prepare(g)
+    key = list(g.by)
+    bf = median_of_means(METHODS["degree_pair"](g, t, c, seed), g.by).withColumnRenamed("estimate", "f_butterfly")
+    edges = METHODS["edge_three_paths"](g, t, c, seed + 1)
+    star = lambda d: F.avg(binom3(d) / F.col(d) * F.col("m"))
+    runs = edges.groupBy(*key, "rep").agg(F.avg("est").alias("f_path3"), star("d_u").alias("f_star_l"), star("d_r").alias("f_star_r"))
+    rest = runs.groupBy(*key).agg(*[F.median(x).alias(x) for x in FEATURES[1:]])
+    out = rest.join(bf, key, "left") if key else rest.crossJoin(bf)  # one row each
+    return out.select(*key, *[F.coalesce(x, F.lit(0.0)).cast("double").alias(x) for x in FEATURES])
 
 
 def normalised(features: DataFrame) -> DataFrame:
@@ -50,8 +41,8 @@ def normalised(features: DataFrame) -> DataFrame:
 
 
 def graphlet_kernel(features: DataFrame, key: str, kind: str = "cosine", gamma: float = 1.0) -> DataFrame:
-    """(a, b, k) of every unordered pair of graphs; the number of graphs is small."""
-    n = normalised(features)
+    """(a, b, k) of every unordered pair of graphs; the number of graphs is small. ``kind``: cosine, linear or rbf."""
+    n = features if kind == "linear" else normalised(features)
     a, b = n.select(F.col(key).alias("a"), *[F.col(c).alias(f"a_{c}") for c in FEATURES]), n.select(F.col(key).alias("b"), *[F.col(c).alias(f"b_{c}") for c in FEATURES])
     pairs = a.join(b, F.col("a") <= F.col("b"))
     dot = sum((F.col(f"a_{c}") * F.col(f"b_{c}") for c in FEATURES[1:]), F.col(f"a_{FEATURES[0]}") * F.col(f"b_{FEATURES[0]}"))

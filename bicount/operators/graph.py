@@ -9,9 +9,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from bicount.functions.local import binom2
+from bicount.sources.scratch import stash
 
-#: Vertex ids are dealt into this many ranges where a global order is needed.
-RANGES = 1024
+#: Neighbours of a vertex that one join key may pair up; those of larger ones are dealt out.
+HUB = 2048
 
 
 @dataclass(frozen=True)
@@ -94,11 +95,20 @@ def adjacency(g: BipartiteGraph, side: str = "l", most: int | None = None) -> Da
 
 
 def wedges(g: BipartiteGraph, centre: str = "r") -> DataFrame:
-    """(a, x, c): pairs a < c of neighbours of every centre vertex x. Never stored."""
-    end = "l" if centre == "r" else "r"
-    one = g.edges.select(*g.by, F.col(end).alias("a"), F.col(centre).alias("x"))
-    two = g.edges.select(*g.by, F.col(end).alias("c"), F.col(centre).alias("x"))
-    return one.join(two, [*g.by, "x"]).where("a < c").select(*g.by, "a", "x", "c")
+    """(a, x, c): pairs a < c of neighbours of every centre vertex x. Never stored.
+
+    Centres of over ``HUB`` edges are joined part by part: one end lies in one part, the
+    other is listed in all, so that no task pairs up a whole hub.
+    """
+    end, key = "l" if centre == "r" else "r", [*g.by, "x"]
+    e = g.edges.select(*g.by, F.col(end).alias("a"), F.col(centre).alias("x"))
+    e = e.withColumn("_d", F.count("*").over(Window.partitionBy(*key)))
+    few, many = e.where(F.col("_d") <= HUB), e.where(F.col("_d") > HUB).withColumn("_parts", F.ceil(F.col("_d") / HUB))
+    plain = few.select(*key, "a").join(few.select(*key, F.col("a").alias("c")), key)
+    one = many.select(*key, "a", F.pmod(F.xxhash64("a"), "_parts").alias("_part"))
+    every = many.select(*key, F.col("a").alias("c"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1)).alias("_part"))
+    dealt = one.join(every, [*key, "_part"])
+    return plain.where("a < c").select(*g.by, "a", "x", "c").unionByName(dealt.where("a < c").select(*g.by, "a", "x", "c"))
 
 
 def pair_overlaps(g: BipartiteGraph) -> DataFrame:
@@ -142,21 +152,71 @@ def fit_power_law(g: BipartiteGraph, side: str = "l") -> DataFrame:
     return h.groupBy(*g.by).agg(F.regr_intercept("y", "x").alias("alpha"), (-F.regr_slope("y", "x")).alias("beta"), F.max("d").alias("largest"))
 
 
-def ranked(df: DataFrame, *keys: str, name: str = "rank") -> DataFrame:
-    """Gapless ranks from 0 in the order of BIGINT ``keys``, without a window over everything.
+def ranked(df: DataFrame, *keys: str, by: Iterable[str] = (), name: str = "rank") -> DataFrame:
+    """Gapless ranks from 0 in the order of ``keys``, for every key ``by``, without a window over everything.
+
+    Rows are dealt into ranges of equal size by all columns together, so neither skewed
+    ids nor a hub's edges meet in one task, sorted there and written once. A row's rank is
+    its place in its range plus the rows of the ranges before it.
+    """
+    return _ranked(df, keys, tuple(by), name)[0]
+
+
+def _ranked(df: DataFrame, keys: Iterable[str], by: tuple[str, ...], name: str) -> tuple[DataFrame, int]:
+    """The ranked rows and their number."""
+    order = [*by, *keys]
+    sorted_rows = df.repartitionByRange(*order).sortWithinPartitions(*order)
+    dealt = stash(sorted_rows.withColumn("_at", F.monotonically_increasing_id()), "ranked")
+    part, place = F.shiftright("_at", 33), F.col("_at").bitwiseAND((1 << 33) - 1)
+    sizes = sorted((r["p"], r["n"]) for r in dealt.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect())  # one row a partition
+    total, starts = 0, []
+    for p, n in sizes:
+        starts.append((p, total))
+        total += n
+    table = F.broadcast(df.sparkSession.createDataFrame(starts, "_part long, _start long"))
+    out = dealt.withColumn("_part", part).join(table, "_part").withColumn(name, F.col("_start") + place)
+    if by:
+        first = out.groupBy(*by).agg(F.min(name).alias("_first"))
+        out = out.join(first, list(by)).withColumn(name, F.col(name) - F.col("_first"))
+    return out.select(*df.columns, F.col(name).cast("long").alias(name)), total
+
+
+@dataclass(frozen=True)
+class PreparedGraph(BipartiteGraph):
+    """What samplers read again and again, made once: edges (l, r, rank) stored in the order
+    of (l, r), counts of edges and left vertices, left vertices ranked by id when asked for.
 
-    Rows are dealt into ``RANGES`` ranges of the first key; a range starts after the
-    counts of those before it (one small window) and is ranked by itself.
+    ``rank`` counts within a graph key.
     """
-    first = keys[0]
-    ends = df.agg(F.min(first).alias("lo"), F.max(first).alias("hi")).first()
-    lo, hi = (0, 0) if ends is None or ends["lo"] is None else (ends["lo"], ends["hi"])
-    width = (hi - lo) // RANGES + 1
-    dealt = df.withColumn("_range", F.floor((F.col(first) - lo) / width).cast("int"))
-    before = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
-    starts = dealt.groupBy("_range").agg(F.count("*").alias("_n")).select("_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))  # at most RANGES rows
-    inside = Window.partitionBy("_range").orderBy(*keys)
-    return dealt.join(F.broadcast(starts), "_range").withColumn(name, (F.col("_start") + F.row_number().over(inside) - 1).cast("long")).drop("_range", "_start")
+
+    made: dict = field(default_factory=dict, compare=False, repr=False)
+
+    def _once(self, name: str, make):
+        if name not in self.made:
+            self.made[name] = make()
+        return self.made[name]
+
+    def sizes(self) -> DataFrame:
+        """(m, n_l) of every graph key; one row without keys."""
+        return self._once("sizes", lambda: stash(self.edges.groupBy(*self.by).agg(F.count("*").alias("m"), F.countDistinct("l").alias("n_l")), "sizes"))
+
+    def m(self) -> int:
+        return self.made["m"]
+
+    def n_left(self) -> int:
+        return self.left().count() if "left" in self.made else self._once("n_left", lambda: self.sizes().first()["n_l"])
+
+    def left(self) -> DataFrame:
+        """(id, d, rank) of the left vertices."""
+        return self._once("left", lambda: stash(ranked(degrees(self, "l"), "id", by=self.by), "left"))
+
+
+def prepare(g: BipartiteGraph) -> PreparedGraph:
+    """Store the graph for sampling; a prepared one is returned as it is."""
+    if isinstance(g, PreparedGraph):
+        return g
+    edges, m = _ranked(g.edges.select(*g.by, "l", "r"), ("l", "r"), g.by, "rank")
+    return PreparedGraph(stash(edges, "edges") if g.by else edges, g.by, {"m": m})
 
 
 def relabel(g: BipartiteGraph) -> tuple[BipartiteGraph, DataFrame, DataFrame]:

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import statistics
+import threading
 import time
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from bicount.operators.graph import BipartiteGraph
+from bicount.operators.graph import BipartiteGraph, prepare
 from bicount.operators.sampling import METHODS
 
 
@@ -34,28 +37,42 @@ def coverage(draws: DataFrame, truth: float, eps: float) -> DataFrame:
 
 
 def work(draws: DataFrame) -> DataFrame:
-    """Neighbour entries a draw reads, from the degrees its rows carry."""
-    cols = [F.col(c) for c in draws.columns if c.startswith("d_")]
-    total = cols[0]
-    for c in cols[1:]:
-        total = total + c
-    return draws.agg(F.avg(total).alias("entries_per_draw"), F.var_samp("est").alias("variance"))
+    """Neighbour entries a draw reads and the variance of one draw."""
+    return draws.agg(F.avg("work").alias("entries_per_draw"), F.var_samp("est").alias("variance"))
 
 
-def timed(job: Callable[[], DataFrame]) -> tuple[float, list]:
+def timed(job: Callable[[], DataFrame], cap: float | None = None) -> tuple[float, list | None]:
+    """(seconds, rows) of a job; past ``cap`` its Spark jobs are cancelled: (inf, None)."""
+    spark, tag = SparkSession.active(), f"timed-{uuid.uuid4().hex}"
+    stop = threading.Timer(cap, lambda: spark.interruptTag(tag)) if cap else None
     begin = time.perf_counter()
-    rows = job().collect()
-    return time.perf_counter() - begin, rows
-
-
-def time_to_error(g: BipartiteGraph, method: str, truth: float, eps: float = 0.01, cap: float = 60.0, c: int = 5, start: int = 1000) -> tuple[float, int]:
-    """(seconds, draws) of the first doubling whose median error is within eps; inf past the cap."""
-    t = start
+    spark.addTag(tag)
+    if stop:
+        stop.start()
+    try:
+        rows = job().collect()
+        return time.perf_counter() - begin, rows
+    except Exception:
+        if cap and time.perf_counter() - begin >= cap:
+            return float("inf"), None
+        raise
+    finally:
+        if stop:
+            stop.cancel()
+        spark.removeTag(tag)
+
+
+def time_to_error(g: BipartiteGraph, method: str, truth: float, eps: float = 0.01, cap: float = 60.0, c: int = 50, start: int = 200, growth: int = 4) -> tuple[float, int, float]:
+    """(seconds, draws, error) of the first number of draws whose median error over c runs is within eps.
+
+    Seconds are those of the last run alone; a run past ``cap`` is cancelled and counts as inf.
+    """
+    g, t = prepare(g), start
     while True:
-        seconds, rows = timed(lambda t=t: METHODS[method](g, t, c).groupBy("rep").agg(F.avg("est").alias("mean")))
-        errors = sorted(abs((r["mean"] or 0.0) - truth) / truth for r in rows)
-        if seconds > cap:
-            return float("inf"), t
-        if errors and errors[len(errors) // 2] <= eps:
-            return seconds, t
-        t *= 2
+        seconds, rows = timed(lambda t=t: METHODS[method](g, t, c).groupBy("rep").agg(F.avg("est").alias("mean")), cap)
+        if rows is None:
+            return float("inf"), t, float("nan")
+        error = statistics.median(abs((r["mean"] or 0.0) - truth) / truth for r in rows) if rows else float("inf")
+        if error <= eps:
+            return seconds, t, error
+        t *= growth

@@ -1,202 +1,258 @@
 """Estimators: draws, local counts, unbiased scale, mean of draws, median of runs.
 
 Every method has a row-level form (``*_draws``: one row per draw with its estimate) and a
-total (``estimate``). Draws of equal vertices in weighted methods count as 0 and stay in
-the mean. Empty graphs and sides too small for a unit give 0.
+total (``estimate``). Graph keys (``by``) give every graph its own draws and estimate.
+Draws of equal vertices in weighted methods count as 0 and stay in the mean. Empty graphs
+and sides too small for a unit give 0.
+
+Every method reads a prepared graph: one scan looks up the draws, one more takes the edges
+of drawn vertices; all else works on these. ``work`` is what a draw reads: neighbour
+entries of the vertices it visits.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bicount.functions.local import binom2, bitriangle_local, butterfly_local, four_path_local, three_path_local
 from bicount.operators import draws as D
-from bicount.operators.graph import BipartiteGraph, degrees, pair_overlaps, both_ways
-from bicount.operators.overlap import pair_overlap, triple_overlap
-
+from bicount.operators.graph import BipartiteGraph, choose_side, degrees, prepare
+from bicount.operators.overlap import drawn_degrees, drawn_edges, pair_overlap, triple_overlap
+from bicount.sources.scratch import stash
 
-def _scalars(g: BipartiteGraph) -> tuple[int, int, int]:
-    """m, left and right sizes."""
-    r = g.edges.agg(F.count("*").alias("m"), F.countDistinct("l").alias("a"), F.countDistinct("r").alias("b")).first()
-    return r["m"], r["a"], r["b"]
 
-
-def _with_degrees(g: BipartiteGraph, rows: DataFrame, *names: str) -> DataFrame:
-    """Add d_<name> of left vertices."""
-    d = degrees(g, "l").join(rows.select(F.explode(F.array(*names)).alias("id")).distinct(), "id", "left_semi")
-    for n in names:
-        rows = rows.join(d.select(F.col("id").alias(n), F.col("d").alias(f"d_{n}")), n)
-    return rows
+def _with_sizes(g: BipartiteGraph, rows: DataFrame) -> DataFrame:
+    """Add m and n_l of the draw's graph."""
+    if g.by:
+        return rows.join(g.sizes(), list(g.by))
+    return rows.withColumns({"m": F.lit(g.m()), "n_l": F.lit(g.n_left() if g.m() else 0)})
 
 
 def _pair_rows(g: BipartiteGraph, drawn: DataFrame) -> DataFrame:
     """Drawn pairs with degrees and overlap."""
-    rows = _with_degrees(g, drawn, "u", "v")
-    return rows.join(pair_overlap(g, drawn), ["u", "v"], "left").withColumn("xi", F.coalesce("xi", F.lit(0)))
+    drawn = stash(drawn, "draws")
+    e = drawn_edges(g, drawn, "u", "v")
+    rows = drawn_degrees(g, e, drawn, "u", "v")
+    rows = rows.join(pair_overlap(g, drawn, e), [*g.by, "u", "v"], "left").withColumn("xi", F.coalesce("xi", F.lit(0)))
+    return rows.withColumn("work", F.col("d_u") + F.col("d_v"))
 
 
 def _triple_rows(g: BipartiteGraph, drawn: DataFrame) -> DataFrame:
-    rows = _with_degrees(g, drawn, "u", "v", "w")
-    rows = rows.join(triple_overlap(g, drawn), ["u", "v", "w"], "left")
+    drawn = stash(drawn, "draws")
+    e = drawn_edges(g, drawn, "u", "v", "w")
+    rows = drawn_degrees(g, e, drawn, "u", "v", "w")
+    rows = rows.join(triple_overlap(g, drawn, e), [*g.by, "u", "v", "w"], "left").withColumn("work", F.col("d_u") + F.col("d_v") + F.col("d_w"))
     apart = (F.col("u") != F.col("v")) & (F.col("v") != F.col("w")) & (F.col("u") != F.col("w"))
     return rows.withColumn("local", F.when(apart, bitriangle_local("a", "b", "c", "t")).otherwise(F.lit(0).cast("decimal(38,0)")))
 
 
-def _inverse_degrees(m: int, *names: str) -> Column:
+def _inverse_degrees(*names: str) -> Column:
     """Product of m / d, taken factor by factor so that it can't overflow."""
     out = F.lit(1.0)
     for n in names:
-        out = out * (F.lit(float(m)) / F.col(f"d_{n}"))
+        out = out * (F.col("m").cast("double") / F.col(f"d_{n}"))
     return out
 
 
 def uniform_pair_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42, value: str = "butterflies", n_left: int | None = None) -> DataFrame:
-    n = n_left or _scalars(g)[1]
-    rows = _pair_rows(g, D.uniform_vertices(g, t, c, 2, seed))
+    """``n_left``: size of the left side with its vertices without edges; these are drawn too and count 0."""
+    g = prepare(g)
+    rows = _with_sizes(g, _pair_rows(g, D.uniform_vertices(g, t, c, 2, seed, n_left)))
     local = butterfly_local("xi") if value == "butterflies" else four_path_local("xi", "d_u", "d_v")
-    return rows.withColumn("local", local).withColumn("est", F.col("local") * F.lit(n * (n - 1) / 2))
+    local = F.when((F.col("d_u") > 0) & (F.col("d_v") > 0), local).otherwise(F.lit(0))
+    n = F.col("n_l") if n_left is None else F.greatest(F.lit(n_left).cast("long"), "n_l")
+    return rows.withColumn("local", local).withColumn("est", F.col("local") * (n * (n - 1) / 2))
 
 
 def degree_pair_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42, value: str = "butterflies") -> DataFrame:
-    m = _scalars(g)[0]
-    rows = _pair_rows(g, D.degree_vertices(g, t, c, 2, seed))
+    g = prepare(g)
+    rows = _with_m(g, _pair_rows(g, D.degree_vertices(g, t, c, 2, seed)))
     local = butterfly_local("xi") if value == "butterflies" else four_path_local("xi", "d_u", "d_v")
     local = F.when(F.col("u") == F.col("v"), F.lit(0)).otherwise(local)
-    return rows.withColumn("local", local).withColumn("est", F.col("local") * _inverse_degrees(m, "u", "v") / 2)
+    return rows.withColumn("local", local).withColumn("est", F.col("local") * _inverse_degrees("u", "v") / 2)
+
+
+def _with_m(g: BipartiteGraph, rows: DataFrame) -> DataFrame:
+    return _with_sizes(g, rows) if g.by else rows.withColumn("m", F.lit(g.m()).cast("long"))
 
 
 def uniform_triple_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
-    n = _scalars(g)[1]
-    rows = _triple_rows(g, D.uniform_vertices(g, t, c, 3, seed))
-    return rows.withColumn("est", F.col("local").cast("double") * F.lit(n * (n - 1) * (n - 2) / 6))
+    g = prepare(g)
+    rows = _with_sizes(g, _triple_rows(g, D.uniform_vertices(g, t, c, 3, seed)))
+    n = F.col("n_l")
+    return rows.withColumn("est", F.col("local").cast("double") * (n * (n - 1) * (n - 2) / 6))
 
 
 def degree_triple_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
-    m = _scalars(g)[0]
-    rows = _triple_rows(g, D.degree_vertices(g, t, c, 3, seed))
-    return rows.withColumn("est", F.col("local").cast("double") * _inverse_degrees(m, "u", "v", "w") / 6)
+    g = prepare(g)
+    rows = _with_m(g, _triple_rows(g, D.degree_vertices(g, t, c, 3, seed)))
+    return rows.withColumn("est", F.col("local").cast("double") * _inverse_degrees("u", "v", "w") / 6)
+
+
+def _degrees_of(g: BipartiteGraph, rows: DataFrame, side: str, col: str, name: str) -> DataFrame:
+    """Add the degree of the listed vertices of a side, counted from their edges alone."""
+    asked = rows.select(*g.by, F.col(col).alias(side)).distinct()
+    d = g.edges.join(asked, [*g.by, side], "left_semi").groupBy(*g.by, F.col(side).alias(col)).agg(F.count("*").alias(name))
+    return rows.join(d, [*g.by, col])
 
 
 def edge_three_path_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Paths of three edges from uniform edges; the middle edge is unique, so the scale is m."""
-    m = _scalars(g)[0]
-    e = D.uniform_edges(g, t, c, seed)
-    e = e.join(degrees(g, "l").select(F.col("id").alias("l"), F.col("d").alias("d_u")), "l").join(degrees(g, "r").select(F.col("id").alias("r"), F.col("d").alias("d_r")), "r")
-    return e.withColumn("local", three_path_local("d_u", "d_r")).withColumn("est", F.col("local") * F.lit(float(m)))
+    g = prepare(g)
+    rows = stash(D.uniform_edges(g, t, c, seed), "draws")
+    rows = _with_m(g, _degrees_of(g, _degrees_of(g, rows, "l", "l", "d_u"), "r", "r", "d_r"))
+    return rows.withColumn("work", F.lit(2)).withColumn("local", three_path_local("d_u", "d_r")).withColumn("est", F.col("local") * F.col("m").cast("double"))
 
 
 # ---- baselines -----------------------------------------------------------------------
 
 
 def _two_hop(g: BipartiteGraph, starts: DataFrame) -> DataFrame:
-    """(u, v, xi) from every listed left vertex u to the others it shares neighbours with."""
-    s = starts.select("u").distinct()
-    one = g.edges.select(F.col("l").alias("u"), F.col("r").alias("x")).join(s, "u", "left_semi")
-    return one.join(g.edges.select(F.col("l").alias("v"), F.col("r").alias("x")), "x").where("u <> v").groupBy("u", "v").agg(F.count("*").alias("xi"))
+    """(keys, u, v, xi) from every listed left vertex u to the others it shares neighbours with."""
+    by = list(g.by)
+    s = starts.select(*by, "u").distinct()
+    one = g.edges.select(*by, F.col("l").alias("u"), F.col("r").alias("x")).join(s, [*by, "u"], "left_semi")
+    return one.join(g.edges.select(*by, F.col("l").alias("v"), F.col("r").alias("x")), [*by, "x"]).where("u <> v").groupBy(*by, "u", "v").agg(F.count("*").alias("xi"))
 
 
 def vertex_butterfly_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform left vertex; every butterfly has two of them."""
-    n = _scalars(g)[1]
-    rows = D.uniform_vertices(g, t, c, 1, seed)
-    local = _two_hop(g, rows).groupBy("u").agg(F.sum(butterfly_local("xi")).alias("local"))
-    return rows.join(local, "u", "left").withColumn("local", F.coalesce("local", F.lit(0))).withColumn("est", F.col("local") * F.lit(n / 2))
+    g = prepare(g)
+    rows = stash(D.uniform_vertices(g, t, c, 1, seed), "draws")
+    local = _two_hop(g, rows).groupBy(*g.by, "u").agg(F.sum(butterfly_local("xi")).alias("local"), F.sum("xi").alias("work"))
+    rows = _with_sizes(g, rows.join(local, [*g.by, "u"], "left").na.fill(0, ["local", "work"]))
+    return rows.withColumn("est", F.col("local") * (F.col("n_l") / 2))
+
+
+def edge_ends(g: BipartiteGraph, asked: DataFrame) -> DataFrame:
+    """(keys, u, r, from_r, from_u): of each listed edge, the entries read by going on from either end:
+    the degrees of its neighbours summed."""
+    by = list(g.by)
+    asked = asked.select(*by, "u", "r").distinct()
+    out = asked
+    for mine, other, col, name in (("r", "l", "r", "from_r"), ("l", "r", "u", "from_u")):
+        near = g.edges.join(asked.select(*by, F.col(col).alias(mine)).distinct(), [*by, mine], "left_semi").select(*by, F.col(mine).alias(col), F.col(other).alias("_n"))
+        total = _degrees_of(g, near, other, "_n", "_d").groupBy(*by, col).agg(F.sum("_d").alias(name))
+        out = out.join(total, [*by, col])
+    return out
+
+
+def edge_butterflies(g: BipartiteGraph, asked: DataFrame) -> DataFrame:
+    """(keys, u, r, local, work): butterflies through each listed edge, expanded from its cheaper end."""
+    by = list(g.by)
+    ends = stash(edge_ends(g, asked), "ends")
+    from_r = F.col("from_r") <= F.col("from_u")
+    parts = []
+    for here, h, mine, other in ((ends.where(from_r), g, "u", "r"), (ends.where(~from_r), BipartiteGraph(g.edges.select(*by, F.col("r").alias("l"), F.col("l").alias("r")), g.by), "r", "u")):
+        e = here.select(*by, F.col(mine).alias("u"), F.col(other).alias("r"))
+        near = e.join(h.edges.select(*by, F.col("l").alias("v"), "r"), [*by, "r"]).where("u <> v")
+        local = near.join(pair_overlap(h, near), [*by, "u", "v"]).groupBy(*by, "u", "r").agg(F.sum(F.col("xi") - 1).alias("local"))
+        parts.append(local.select(*by, F.col("u").alias(mine), F.col("r").alias(other), "local"))
+    found = parts[0].unionByName(parts[1])
+    return ends.join(found, [*by, "u", "r"], "left").select(*by, "u", "r", F.coalesce("local", F.lit(0)).alias("local"), F.least("from_r", "from_u").alias("work"))
 
 
 def edge_butterfly_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform edge; every butterfly has four."""
-    m = _scalars(g)[0]
-    rows = D.uniform_edges(g, t, c, seed).withColumnRenamed("l", "u")
-    asked = rows.select("u", "r").distinct().join(g.edges.select(F.col("l").alias("v"), "r"), "r").where("u <> v")
-    local = asked.join(pair_overlap(g, asked), ["u", "v"]).groupBy("u", "r").agg(F.sum(F.col("xi") - 1).alias("local"))
-    return rows.join(local, ["u", "r"], "left").withColumn("local", F.coalesce("local", F.lit(0))).withColumn("est", F.col("local") * F.lit(m / 4))
+    g = prepare(g)
+    rows = stash(D.uniform_edges(g, t, c, seed).withColumnRenamed("l", "u"), "draws")
+    rows = _with_m(g, rows.join(edge_butterflies(g, rows), [*g.by, "u", "r"]))
+    return rows.withColumn("est", F.col("local") * (F.col("m") / 4))
 
 
 def edge_probe_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform edge, one random neighbour at each end, and whether the closing edge exists."""
-    m = _scalars(g)[0]
-    rows = D.uniform_edges(g, t, c, seed)
-    from pyspark.sql import Window
-
-    by_l = g.edges.withColumn("d_u", F.count("*").over(Window.partitionBy("l"))).withColumn("i", (F.row_number().over(Window.partitionBy("l").orderBy("r")) - 1).cast("long"))
-    by_r = g.edges.withColumn("d_r", F.count("*").over(Window.partitionBy("r"))).withColumn("j", (F.row_number().over(Window.partitionBy("r").orderBy("l")) - 1).cast("long"))
-    from bicount.operators.graph import portable_id
-
-    raw = lambda s: portable_id(F.concat_ws(":", F.lit(seed), "rep", "draw", F.lit(s)))
-    rows = rows.join(by_l.select("l", "r", "d_u", F.col("i").alias("mine")), ["l", "r"]).join(by_r.select("l", "r", "d_r", F.col("j").alias("yours")), ["l", "r"])
+    g = prepare(g)
+    by = list(g.by)
+    rows = stash(D.uniform_edges(g, t, c, seed), "draws")
+    near = lambda s, k, d: (
+        g.edges.join(rows.select(*by, s).distinct(), [*by, s], "left_semi")
+        .select(*by, "l", "r", F.count("*").over(Window.partitionBy(*by, s)).alias(d), (F.row_number().over(Window.partitionBy(*by, s).orderBy("l", "r")) - 1).cast("long").alias(k))
+    )
+    by_l, by_r = near("l", "i", "d_u"), near("r", "j", "d_r")
+    rows = rows.join(by_l.select(*by, "l", "r", "d_u", F.col("i").alias("mine")), [*by, "l", "r"]).join(by_r.select(*by, "l", "r", "d_r", F.col("j").alias("yours")), [*by, "l", "r"])
+    raw = lambda s: D.hashed(seed, s)
     pick = lambda s, d, skip: F.when(F.col(d) > 1, raw(s) % F.greatest(F.col(d) - 1, F.lit(1)) + (raw(s) % F.greatest(F.col(d) - 1, F.lit(1)) >= F.col(skip)).cast("long"))
     rows = rows.withColumn("i", pick(1, "d_u", "mine")).withColumn("j", pick(2, "d_r", "yours"))
-    rows = rows.join(by_l.select("l", "i", F.col("r").alias("r2")), ["l", "i"], "left").join(by_r.select("r", "j", F.col("l").alias("l2")), ["r", "j"], "left")
-    closed = g.edges.select(F.col("l").alias("l2"), F.col("r").alias("r2"), F.lit(1).alias("closed"))
-    rows = rows.join(closed, ["l2", "r2"], "left").withColumn("local", (F.col("d_u") - 1) * (F.col("d_r") - 1) * F.coalesce("closed", F.lit(0)))
-    return rows.withColumn("est", F.col("local") * F.lit(m / 4))
+    rows = rows.join(by_l.select(*by, "l", "i", F.col("r").alias("r2")), [*by, "l", "i"], "left").join(by_r.select(*by, "r", "j", F.col("l").alias("l2")), [*by, "r", "j"], "left")
+    closed = g.edges.select(*by, F.col("l").alias("l2"), F.col("r").alias("r2"), F.lit(1).alias("closed"))
+    rows = rows.join(closed, [*by, "l2", "r2"], "left").withColumn("local", (F.col("d_u") - 1) * (F.col("d_r") - 1) * F.coalesce("closed", F.lit(0)))
+    return _with_m(g, rows).withColumn("work", F.lit(3)).withColumn("est", F.col("local") * (F.col("m") / 4))
 
 
 def wedge_butterfly_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform wedge centred on the right; every butterfly has two such wedges."""
+    g = prepare(g)
     total = degrees(g, "r").agg(F.sum(binom2("d")).alias("w")).first()["w"] or 0
-    rows = D.uniform_wedges(g, t, c, seed)
-    rows = rows.join(pair_overlap(g, rows), ["u", "v"])
+    rows = _pair_rows(g, D.uniform_wedges(g, t, c, seed))
     return rows.withColumn("local", F.col("xi") - 1).withColumn("est", F.col("local") * F.lit(total / 2))
 
 
 def _wedge_bitriangles(g: BipartiteGraph, wedge: DataFrame) -> DataFrame:
-    """(u, v, x, local): six-cycles through each wedge u - x - v.
+    """(keys, u, v, x, local, work): six-cycles through each wedge u - x - v.
 
     With S = sum over w of the products of overlaps, D = sum of (degree - 2) over the
     pair's common neighbours and R(u, x) = sum of overlaps of u with x's other
-    neighbours, the count is S - R(u) - R(v) + 2 xi - D + 2 (d_x - 2).
+    neighbours, the count is S - R(u) - R(v) + 2 xi - D + 2 (d_x - 2). Overlaps are
+    formed from the listed vertices alone.
     """
-    wedge = wedge.select("u", "v", "x").distinct()
-    pairs = both_ways(pair_overlaps(g))
-    ends = wedge.select("u", "v").distinct()
-    hop = lambda n, m: pairs.select(F.col("u").alias(n), F.col("v").alias("w"), F.col("xi").cast("decimal(18,0)").alias(m))
-    s = ends.join(hop("u", "p"), "u").join(hop("v", "q"), ["v", "w"]).groupBy("u", "v").agg(F.sum((F.col("p") * F.col("q")).cast("decimal(38,0)")).alias("s"))
-    dr = degrees(g, "r").select(F.col("id").alias("x"), F.col("d").alias("d_x"))
-    e = lambda n: g.edges.select(F.col("l").alias(n), F.col("r").alias("x"))
-    d = ends.join(e("u"), "u").join(e("v"), ["v", "x"]).join(dr, "x").groupBy("u", "v").agg(F.sum(F.col("d_x") - 2).alias("dd"), F.count("*").alias("xi"))
-    at = wedge.select("u", "x").unionByName(wedge.select(F.col("v").alias("u"), "x")).distinct()
-    r = at.join(e("v"), "x").where("u <> v").join(pairs, ["u", "v"]).groupBy("u", "x").agg(F.sum("xi").alias("rs"))
-    out = wedge.join(s, ["u", "v"], "left").join(d, ["u", "v"]).join(dr, "x").join(r.withColumnRenamed("rs", "ru"), ["u", "x"]).join(r.select(F.col("u").alias("v"), "x", F.col("rs").alias("rv")), ["v", "x"])
+    by = list(g.by)
+    wedge = stash(wedge.select(*by, "u", "v", "x").distinct(), "wedges")
+    at = wedge.select(*by, "u", "x").unionByName(wedge.select(*by, F.col("v").alias("u"), "x")).distinct()
+    pairs = stash(_two_hop(g, at), "hops")
+    ends = wedge.select(*by, "u", "v").distinct()
+    hop = lambda n, m: pairs.select(*by, F.col("u").alias(n), F.col("v").alias("w"), F.col("xi").cast("decimal(18,0)").alias(m))
+    s = ends.join(hop("u", "p"), [*by, "u"]).join(hop("v", "q"), [*by, "v", "w"]).groupBy(*by, "u", "v").agg(F.sum((F.col("p") * F.col("q")).cast("decimal(38,0)")).alias("s"))
+    dr = degrees(g, "r").select(*by, F.col("id").alias("x"), F.col("d").alias("d_x"))
+    e = lambda n: g.edges.select(*by, F.col("l").alias(n), F.col("r").alias("x"))
+    d = ends.join(e("u"), [*by, "u"]).join(e("v"), [*by, "v", "x"]).join(dr, [*by, "x"]).groupBy(*by, "u", "v").agg(F.sum(F.col("d_x") - 2).alias("dd"), F.count("*").alias("xi"))
+    r = at.join(e("v"), [*by, "x"]).where("u <> v").join(pairs, [*by, "u", "v"]).groupBy(*by, "u", "x").agg(F.sum("xi").alias("rs"))
+    read = pairs.groupBy(*by, "u").agg(F.sum("xi").alias("read"))
+    out = wedge.join(s, [*by, "u", "v"], "left").join(d, [*by, "u", "v"]).join(dr, [*by, "x"])
+    for n in ("u", "v"):
+        out = out.join(r.select(*by, F.col("u").alias(n), "x", F.col("rs").alias(f"r{n}")), [*by, n, "x"]).join(read.select(*by, F.col("u").alias(n), F.col("read").alias(f"read_{n}")), [*by, n])
     local = F.coalesce(F.col("s"), F.lit(0)) - F.col("ru") - F.col("rv") + 2 * F.col("xi") - F.col("dd") + 2 * (F.col("d_x") - 2)
-    return out.select("u", "v", "x", local.cast("decimal(38,0)").alias("local"))
+    return out.select(*by, "u", "v", "x", local.cast("decimal(38,0)").alias("local"), (F.col("read_u") + F.col("read_v")).alias("work"))
 
 
 def wedge_bitriangle_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform wedge centred on the right; every six-cycle has three such wedges."""
+    g = prepare(g)
     total = degrees(g, "r").agg(F.sum(binom2("d")).alias("w")).first()["w"] or 0
-    rows = D.uniform_wedges(g, t, c, seed)
+    rows = stash(D.uniform_wedges(g, t, c, seed), "draws")
     return rows.join(_wedge_bitriangles(g, rows), ["u", "v", "x"]).withColumn("est", F.col("local").cast("double") * F.lit(total / 3))
 
 
 def edge_bitriangles(g: BipartiteGraph, asked: DataFrame) -> DataFrame:
-    """(u, x, local) six-cycles through each listed edge."""
-    asked = asked.select("u", "x").distinct()
-    wedge = asked.join(g.edges.select(F.col("l").alias("v"), F.col("r").alias("x")), "x").where("u <> v")
-    return wedge.join(_wedge_bitriangles(g, wedge), ["u", "v", "x"]).groupBy("u", "x").agg(F.sum("local").cast("decimal(38,0)").alias("local"))
+    """(keys, u, x, local, work) six-cycles through each listed edge."""
+    by = list(g.by)
+    asked = asked.select(*by, "u", "x").distinct()
+    wedge = stash(asked.join(g.edges.select(*by, F.col("l").alias("v"), F.col("r").alias("x")), [*by, "x"]).where("u <> v"), "wedges")
+    return wedge.join(_wedge_bitriangles(g, wedge), [*by, "u", "v", "x"]).groupBy(*by, "u", "x").agg(F.sum("local").cast("decimal(38,0)").alias("local"), F.sum("work").alias("work"))
 
 
 def edge_bitriangle_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform edge; every six-cycle has six."""
-    m = _scalars(g)[0]
-    rows = D.uniform_edges(g, t, c, seed).select("rep", "draw", F.col("l").alias("u"), F.col("r").alias("x"))
-    rows = rows.join(edge_bitriangles(g, rows), ["u", "x"], "left").withColumn("local", F.coalesce("local", F.lit(0).cast("decimal(38,0)")))
-    return rows.withColumn("est", F.col("local").cast("double") * F.lit(m / 6))
+    g = prepare(g)
+    rows = stash(D.uniform_edges(g, t, c, seed).withColumnsRenamed({"l": "u", "r": "x"}), "draws")
+    rows = rows.join(edge_bitriangles(g, rows), [*g.by, "u", "x"], "left").withColumns({"local": F.coalesce("local", F.lit(0).cast("decimal(38,0)")), "work": F.coalesce("work", F.lit(0))})
+    return _with_m(g, rows).withColumn("est", F.col("local").cast("double") * (F.col("m") / 6))
 
 
 def vertex_bitriangles(g: BipartiteGraph, asked: DataFrame) -> DataFrame:
-    """(u, local) six-cycles through each listed left vertex: half the sum over its edges."""
-    e = g.edges.select(F.col("l").alias("u"), F.col("r").alias("x")).join(asked.select("u").distinct(), "u", "left_semi")
-    return edge_bitriangles(g, e).groupBy("u").agg((F.sum("local") / 2).cast("decimal(38,0)").alias("local"))
+    """(keys, u, local, work) six-cycles through each listed left vertex: half the sum over its edges."""
+    by = list(g.by)
+    e = g.edges.select(*by, F.col("l").alias("u"), F.col("r").alias("x")).join(asked.select(*by, "u").distinct(), [*by, "u"], "left_semi")
+    return edge_bitriangles(g, e).groupBy(*by, "u").agg((F.sum("local") / 2).cast("decimal(38,0)").alias("local"), F.sum("work").alias("work"))
 
 
 def vertex_bitriangle_draws(g: BipartiteGraph, t: int, c: int, seed: int = 42) -> DataFrame:
     """Uniform left vertex; every six-cycle has three."""
-    n = _scalars(g)[1]
-    rows = D.uniform_vertices(g, t, c, 1, seed)
-    rows = rows.join(vertex_bitriangles(g, rows), "u", "left").withColumn("local", F.coalesce("local", F.lit(0).cast("decimal(38,0)")))
-    return rows.withColumn("est", F.col("local").cast("double") * F.lit(n / 3))
+    g = prepare(g)
+    rows = stash(D.uniform_vertices(g, t, c, 1, seed), "draws")
+    rows = rows.join(vertex_bitriangles(g, rows), [*g.by, "u"], "left").withColumns({"local": F.coalesce("local", F.lit(0).cast("decimal(38,0)")), "work": F.coalesce("work", F.lit(0))})
+    return _with_sizes(g, rows).withColumn("est", F.col("local").cast("double") * (F.col("n_l") / 3))
 
 
 METHODS = {
@@ -209,18 +265,31 @@ METHODS = {
 }
 
 
-def mean_of_draws(draws: DataFrame) -> DataFrame:
-    """(rep, estimate)."""
-    return draws.groupBy("rep").agg(F.avg("est").alias("estimate"))
+def mean_of_draws(draws: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """(keys, rep, estimate)."""
+    return draws.groupBy(*by, "rep").agg(F.avg("est").alias("estimate"))
+
 
+def median_of_means(draws: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """One row per graph key: the median over runs of the mean over draws; 0 without draws."""
+    return mean_of_draws(draws, by).groupBy(*by).agg(F.coalesce(F.median("estimate"), F.lit(0.0)).alias("estimate"))
 
-def median_of_means(draws: DataFrame) -> DataFrame:
-    """One row: the median over runs of the mean over draws; 0 without draws."""
-    return mean_of_draws(draws).agg(F.coalesce(F.median("estimate"), F.lit(0.0)).alias("estimate"))
 
+def estimate(g: BipartiteGraph, method: str, t: int, c: int = 1, side: str = "auto", seed: int = 42) -> DataFrame:
+    """(keys, method, side, t, c, estimate); by default from the side with the smaller sum of squared degrees.
 
-def estimate(g: BipartiteGraph, method: str, t: int, c: int = 1, side: str = "l", seed: int = 42) -> DataFrame:
-    """(method, side, t, c, estimate)."""
-    g = g.on(side)
-    out = median_of_means(METHODS[method](g, t, c, seed))
-    return out.select(F.lit(method).alias("method"), F.lit(side).alias("side"), F.lit(t).alias("t"), F.lit(c).alias("c"), "estimate")
+    A graph key without draws (too few vertices for a unit) has the estimate 0.
+    """
+    if side == "auto":
+        side = choose_side(g)
+    g = prepare(g.on(side))
+    out = median_of_means(METHODS[method](g, t, c, seed), g.by)
+    if g.by:
+        out = g.sizes().select(*g.by).join(out, list(g.by), "left").withColumn("estimate", F.coalesce("estimate", F.lit(0.0)))
+    return out.select(*g.by, F.lit(method).alias("method"), F.lit(side).alias("side"), F.lit(t).alias("t"), F.lit(c).alias("c"), "estimate")
+
+
+def estimate_view(spark: SparkSession, name: str, edges: str, method: str, t: int, c: int = 1, side: str = "auto", seed: int = 42) -> None:
+    """Register the estimate over a table or view of edges (l, r) as a view, for use from SQL."""
+    g = BipartiteGraph(spark.table(edges).select("l", "r").distinct())
+    estimate(g, method, t, c, side, seed).createOrReplaceTempView(name)

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 
 from bicount.functions.local import binom2, butterfly_local
 from bicount.operators import exact
-from bicount.operators.graph import BipartiteGraph, degrees, pair_overlaps, profile
+from bicount.operators.graph import BipartiteGraph, degrees, pair_overlaps, prepare, profile
+from bicount.operators.sampling import METHODS, edge_ends, median_of_means
 
 P_FAIL = 1 / 32
 
@@ -42,15 +43,32 @@ def variance_pairs(g: BipartiteGraph) -> DataFrame:
 
 
 def variance_triples(g: BipartiteGraph) -> DataFrame:
-    """One row: exact single-draw variances of both triple samplers. For small sides."""
+    """One row: exact single-draw variances of both triple samplers and their bounds. For small sides.
+
+    ``t3`` and ``t4`` sum inverse degree products over motifs and over ordered motif pairs
+    that share their three left vertices.
+    """
     d, t = degrees(g), exact.triple_counts(g)
     for n in ("u", "v", "w"):
         t = t.join(d.select(F.col("id").alias(n), F.col("d").alias(f"d_{n}")), n)
-    f = F.col("f").cast("double")
-    s = t.agg(F.coalesce(F.sum(f), F.lit(0.0)).alias("bt"), F.coalesce(F.sum(f * f), F.lit(0.0)).alias("sq"), F.coalesce(F.sum(f * f / (F.col("d_u") * F.col("d_v") * F.col("d_w"))), F.lit(0.0)).alias("wsq"))
+    f, inverse = F.col("f").cast("double"), 1 / (F.col("d_u").cast("double") * F.col("d_v") * F.col("d_w"))
+    total = lambda x, n: F.coalesce(F.sum(x), F.lit(0.0)).alias(n)
+    s = t.agg(total(f, "bt"), total(f * f, "sq"), total(f * f * inverse, "wsq"), total(f * (f - 1), "ordered"), total(f * inverse, "t3"), total(f * (f - 1) * inverse, "t4"))
     p = profile(BipartiteGraph(g.edges)).select("m", "n_l")
     n3, m3 = F.col("n_l") * (F.col("n_l") - 1) * (F.col("n_l") - 2) / 6, F.pow(F.col("m").cast("double"), 3) / 6
-    return p.crossJoin(s).select("bt", (n3 * F.col("sq") - F.col("bt") * F.col("bt")).alias("var_uniform"), (m3 * F.col("wsq") - F.col("bt") * F.col("bt")).alias("var_degree"))  # one row each
+    square = F.col("bt") * F.col("bt")
+    return p.crossJoin(s).select(  # one row each
+        "bt", (n3 * F.col("sq") - square).alias("var_uniform"), (n3 * (F.col("bt") + F.col("ordered"))).alias("bound_uniform"),
+        (m3 * F.col("wsq") - square).alias("var_degree"), (m3 * (F.col("t3") + F.col("t4"))).alias("bound_degree"), "t3", "t4",
+    )
+
+
+def variance_edges(g: BipartiteGraph) -> DataFrame:
+    """One row: exact single-draw variance of the uniform edge sampler, and the entries a draw reads from its cheaper end."""
+    per = exact.butterflies_per_edge(g).withColumnsRenamed({"l": "u"}).join(edge_ends(g, g.edges.select(F.col("l").alias("u"), "r")), ["u", "r"])
+    b, m = F.col("bf").cast("double"), F.col("m").cast("double")
+    s = per.agg(F.sum(b).alias("s"), F.sum(b * b).alias("sq"), F.count("*").alias("m"), F.avg(F.least("from_r", "from_u")).alias("entries"))
+    return s.select((m * F.col("sq") / 16 - F.col("s") * F.col("s") / 16).alias("var_edge"), "entries")
 
 
 def draws_needed(variance: float, count: float, eps: float, p_fail: float = P_FAIL) -> int:
@@ -87,9 +105,19 @@ def predicted_ratios(g: BipartiteGraph) -> DataFrame:
 
 
 def measured_ratios(g: BipartiteGraph) -> DataFrame:
-    """Variance x work of the uniform over the weighted pair sampler."""
-    v, w = variance_pairs(g), expected_work(g)
-    return v.crossJoin(w).select((F.col("var_uniform") * F.col("uniform_pair") / (F.col("var_degree") * F.col("degree_pair"))).alias("uniform_to_pair"))  # one row each
+    """Variance x work of the edge and the uniform pair sampler over the weighted pair sampler."""
+    v, w, e = variance_pairs(g), expected_work(g), variance_edges(g).withColumnRenamed("entries", "edge_entries")
+    below = F.col("var_degree") * F.col("degree_pair")
+    return v.crossJoin(w).crossJoin(e).select(  # one row each
+        (F.col("var_edge") * F.col("edge_entries") / below).alias("edge_to_pair"), (F.col("var_uniform") * F.col("uniform_pair") / below).alias("uniform_to_pair")
+    )
+
+
+def measured_triple_ratio(g: BipartiteGraph) -> DataFrame:
+    """Variance x work of the uniform over the weighted triple sampler. For small sides."""
+    p = profile(BipartiteGraph(g.edges))
+    work = p.select((3 * F.col("m") / F.col("n_l")).alias("a"), (3 * F.col("s2_l") / F.col("m")).alias("b"))
+    return variance_triples(g).crossJoin(work).select((F.col("var_uniform") * F.col("a") / (F.col("var_degree") * F.col("b"))).alias("uniform_to_triple"))  # one row each
 
 
 def zeta(x: float, y: int) -> float:
@@ -105,6 +133,18 @@ def zeta_frame(spark, xs: list[float], y: int) -> DataFrame:
     return s.select("x", "zeta", area(1, y + 1).alias("lower"), (1 + area(1, y)).alias("upper"))
 
 
+def zeta_limits(spark, xs: list[float], y: int) -> DataFrame:
+    """(x, zeta, lower, upper): the four cases of the truncated sum's growth in y.
+
+    Exponent above 1: at most 1 + 1 / (x - 1); 1: within 1 of log y; below: between the
+    integrals that enclose the sum, which rise for exponents at most 0.
+    """
+    power = lambda base: (F.pow(F.lit(float(base)), 1 - F.col("x"))) / (1 - F.col("x"))
+    lower = F.when(F.col("x") > 1, F.lit(1.0)).when(F.col("x") == 1, F.log(F.lit(float(y)))).when(F.col("x") > 0, power(y + 1) - 1 / (1 - F.col("x"))).otherwise(power(y))
+    upper = F.when(F.col("x") > 1, 1 + 1 / (F.col("x") - 1)).when(F.col("x") == 1, 1 + F.log(F.lit(float(y)))).when(F.col("x") > 0, power(y)).otherwise(power(y + 1) - 1 / (1 - F.col("x")))
+    return zeta_frame(spark, xs, y).select("x", "zeta", lower.alias("lower"), upper.alias("upper"))
+
+
 def powerlaw_sizes(alpha: float, beta: float, largest: int) -> tuple[float, float]:
     """(vertices, edges) of the model with e^alpha / x^beta vertices of degree x."""
     return zeta(beta, largest) * math.exp(alpha), zeta(beta - 1, largest) * math.exp(alpha)
@@ -124,3 +164,10 @@ def pilot_plan(draws: Callable[[int, int], DataFrame], eps: float, pilot: int =
     r = draws(pilot, 1).agg(F.avg("est").alias("mean"), F.var_samp("est").alias("var")).first()
     mean, var = r["mean"] or 0.0, r["var"] or 0.0
     return draws_needed(var, mean, eps, p_fail), mean, var
+
+
+def run_planned(g: BipartiteGraph, method: str, eps: float, c: int = 1, pilot: int = 2000, p_fail: float = P_FAIL, seed: int = 42) -> DataFrame:
+    """(draws, estimate): a pilot sets the number of draws for an error of eps, then they are made with another seed."""
+    g = prepare(g)
+    t, _, _ = pilot_plan(lambda t, c: METHODS[method](g, t, c, seed), eps, pilot, p_fail)
+    return median_of_means(METHODS[method](g, t, c, seed + 1), g.by).withColumn("draws", F.lit(t).cast("long"))

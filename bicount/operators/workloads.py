@@ -40,7 +40,7 @@ def purchase_by(spark: SparkSession, d: str, col: str) -> BipartiteGraph:
 
 def lang_source(spark: SparkSession, d: str) -> BipartiteGraph:
     docs = T.load(spark, d, "documents", "doc_id", "text", "lang", "source").withColumn("g", F.concat_ws("/", "lang", "source"))
-    return T.words(docs, "doc_id", "text", min_len=6, by=("g",))
+    return T.words(docs, "doc_id", "text", by=("g",))
 
 
 def density(g: BipartiteGraph, p: float) -> DataFrame:
@@ -58,6 +58,11 @@ def plan_of(g: BipartiteGraph, eps: float) -> DataFrame:
     return g.edges.sparkSession.createDataFrame([(t, mean, var)], "draws long, pilot_mean double, pilot_variance double")
 
 
+def first_ids(g: BipartiteGraph, side: str, k: int) -> list[int]:
+    """The k vertices of highest degree, then smallest id."""
+    return [r["id"] for r in degrees(g, side).orderBy(F.desc("d"), "id").limit(k).collect()]
+
+
 def scaled(spark: SparkSession, m: int) -> DataFrame:
     """Fixed sides, growing edges: exact count, estimate and its relative error."""
     g = generate.synthetic_bipartite(spark, 400, 400, m, 0.5)
@@ -66,19 +71,32 @@ def scaled(spark: SparkSession, m: int) -> DataFrame:
     return truth.crossJoin(est).select(F.lit(m).alias("m"), "truth", F.round("estimate", 3).alias("estimate"), F.round(measures.relative_error("estimate", "truth"), 6).alias("error"))  # one row each
 
 
-def classification(spark: SparkSession, d: str) -> DataFrame:
-    """Graphs of three families (purchases by nation and segment, events by day, words by language and source) told apart by graphlets."""
+def families(spark: SparkSession, d: str) -> list[tuple[str, BipartiteGraph]]:
+    """Graphs of three families: purchases by nation and segment, events by day, words by language and source."""
     buys = T.load(spark, d, "customer").select("c_custkey", F.concat_ws("/", "c_nationkey", "c_mktsegment").alias("g"))
     o, line = T.load(spark, d, "orders"), T.load(spark, d, "lineitem")
     buys = build_graph(buys.join(o, buys.c_custkey == o.o_custkey).join(line, o.o_orderkey == line.l_orderkey), "o_custkey", "l_partkey", ("g",))
-    parts = [("purchase", buys), ("event", keyed(T.user_prop(spark, d, by_day=True))), ("text", lang_source(spark, d))]
+    return [("purchase", buys), ("event", keyed(T.user_prop(spark, d, by_day=True))), ("text", lang_source(spark, d))]
+
+
+def classification(spark: SparkSession, d: str) -> DataFrame:
+    """Graphs of the three ``families`` told apart by exact graphlets."""
     rows = None
-    for name, g in parts:
+    for name, g in families(spark, d):
         f = exact.graphlets(g).withColumn("family", F.lit(name))
         rows = f if rows is None else rows.unionByName(f)
     return features.classify(rows.coalesce(1).cache(), "family").select("classifier", F.round("f1", 3).alias("f1"))
 
 
+def rank_agreement_btcc(g: BipartiteGraph) -> DataFrame:
+    """Correlation, over the graphs of a collection, of exact and sampled bi-triangle coefficients."""
+    from bicount.operators import coefficients
+
+    real = exact.bitriangle_coefficient(g).select("g", F.col("value").alias("x"))
+    near = coefficients.bitriangle_coefficient(g, 400, 5).select("g", F.col("value").alias("y"))
+    return real.join(near, "g").agg(F.count("*").alias("graphs"), F.round(F.corr("x", "y"), 6).alias("correlation"))
+
+
 def rank_agreement(g: BipartiteGraph) -> DataFrame:
     """Correlation, over the graphs of a collection, of exact and approximate butterfly coefficients."""
     real = exact.graphlets(g).select("g", (4 * F.col("f_butterfly") / F.col("f_path3")).alias("x"))
@@ -98,16 +116,13 @@ def modularity_of_nations(spark: SparkSession, d: str) -> DataFrame:
 def compare_methods(g: BipartiteGraph, methods: list[str], truth: DataFrame, t: int, c: int) -> DataFrame:
     """(method, estimate, error, relative_variance, entries) of samplers of one total, on the same graph and budget of draws.
 
-    ``entries``: neighbour entries a draw reads at its own vertices; null for methods
-    whose rows do not carry degrees.
+    ``entries``: neighbour entries a draw reads.
     """
     truth = truth.select(F.col("total").cast("double").alias("truth"))
     out = None
     for m in methods:
         d = S.METHODS[m](g, t, c)
-        cols = [F.col(x) for x in d.columns if x in ("d_u", "d_v", "d_w")]
-        entries = sum(cols[1:], cols[0]) if cols else F.lit(None).cast("long")
-        runs = d.withColumn("_n", entries).groupBy("rep").agg(F.avg("est").alias("mean"), F.var_samp("est").alias("var"), F.avg("_n").alias("n"))
+        runs = d.groupBy("rep").agg(F.avg("est").alias("mean"), F.var_samp("est").alias("var"), F.avg("work").alias("n"))
         row = runs.agg(F.median("mean").alias("estimate"), F.avg("var").alias("var"), F.avg("n").alias("entries")).crossJoin(truth)  # one row each
         row = row.select(F.lit(m).alias("method"), "estimate", measures.relative_error("estimate", "truth").alias("error"), (F.col("var") / (F.col("truth") * F.col("truth"))).alias("relative_variance"), "entries")
         out = row if out is None else out.unionByName(row)

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from bicount.functions import udfs
 from bicount.operators import workloads as B
-from bicount.operators import coefficients, community, exact, features, generate, measures, theory
+from bicount.operators import coefficients, community, exact, experiments, features, generate, measures, theory
 from bicount.operators import graph as G
 from bicount.operators import sampling as S
 from bicount.plans import sqltext as Q
@@ -50,16 +50,17 @@ def graph(name: str, side: str = "l") -> Callable[[SparkSession, str], G.Biparti
     return lambda s, d: T.GRAPHS[name](s, d).on(side)
 
 
-def loaded(name: str, side: str = "l") -> Callable[[SparkSession, str], G.BipartiteGraph]:
-    """The graph kept in memory or on disk: samplers read it several times.
+_prepared: dict[tuple[str, str, str, str], G.PreparedGraph] = {}
 
-    An equal plan asked for later reuses what is kept. At scale ``tables.write_store``
-    takes this place.
-    """
 
-    def get(s: SparkSession, d: str) -> G.BipartiteGraph:
-        g = T.GRAPHS[name](s, d)
-        return G.BipartiteGraph(g.edges.persist(), g.by).on(side)
+def loaded(name: str, side: str = "l") -> Callable[[SparkSession, str], G.PreparedGraph]:
+    """The graph stored for sampling, once a session: loading is no part of a sampler's run."""
+
+    def get(s: SparkSession, d: str) -> G.PreparedGraph:
+        key = (s.sparkContext.applicationId, name, side, d)
+        if key not in _prepared:
+            _prepared[key] = G.prepare(T.GRAPHS[name](s, d).on(side))
+        return _prepared[key]
 
     return get
 
@@ -96,6 +97,13 @@ def _exact() -> None:
         g, e = graph(n, side), Q.edges(n, side)
         add(f"bitriangles_per_vertex_{n}", lambda s, d, g=g: exact.bitriangles_per_vertex(g(s, d)).withColumn("bt", F.col("bt").cast("long")), f"{e} {Q.BT_VERTEX}")
         add(f"bitriangles_per_edge_total_{n}", lambda s, d, g=g: exact.bitriangles_per_edge(g(s, d)).agg((F.sum("bt") / 6).cast("long").alias("total")), f"{e} {Q.BT}")
+    for n, side in (("user_prop", "r"), ("conv_token", "l"), ("supply", "l")):
+        g, e = graph(n, side), Q.edges(n, side)
+        for k in (1, 2, 3):
+            add(f"bitriangles_through_{k}_{n}", lambda s, d, g=g, k=k: big(exact.bitriangles_through(h := g(s, d), B.first_ids(h, "l", k))), f"{e} {Q.bt_through(k)}") if n == "user_prop" else None
+        for a, b in ((1, 0), (2, 0), (3, 0), (1, 1), (2, 1), (2, 2), (0, 2)):
+            add(f"butterflies_through_{a}_{b}_{n}", lambda s, d, g=g, a=a, b=b: big(exact.butterflies_through(h := g(s, d), B.first_ids(h, "l", a), B.first_ids(h, "r", b))), f"{e} {Q.bf_through(a, b)}")
+    add("bitriangles_through_2_1_page_link", lambda s, d: big(exact.bitriangles_through(h := graph("page_link")(s, d), B.first_ids(h, "l", 2), B.first_ids(h, "r", 1))), f"{Q.edges('page_link')} {Q.bt_through_mixed(2, 1)}")
     add("enumerate_butterflies_page_link", lambda s, d: exact.enumerate_butterflies(graph("page_link")(s, d)).agg(F.count("*").alias("total")), f"{Q.edges('page_link')} {Q.BF}")
     add("enumerate_bitriangles_page_link", lambda s, d: exact.enumerate_bitriangles(graph("page_link")(s, d)).agg(F.count("*").alias("total")), f"{Q.edges('page_link')} {Q.BT}")
     add("naive_coefficient_page_link", lambda s, d: exact.naive_coefficient(graph("page_link")(s, d)).select(F.lit("butterfly").alias("kind"), digits("value").alias("value")), f"{Q.edges('page_link')} {Q.BFCC}")
@@ -124,17 +132,19 @@ def _sampling() -> None:
         add(f"est_vertex_bf_{tag}", lambda s, d, q=run("vertex"): total(q(s, d)), Q.vertex_bf(e, DRAWS, RUNS))
         add(f"est_edge_bf_{tag}", lambda s, d, q=run("edge"): total(q(s, d)), Q.edge_bf(e, DRAWS, RUNS))
         add(f"est_edge_probe_bf_{tag}", lambda s, d, q=run("edge_probe"): total(q(s, d)))
-        add(f"est_wedge_bf_{tag}", lambda s, d, q=run("wedge"): total(q(s, d)))
+        add(f"est_wedge_bf_{tag}", lambda s, d, q=run("wedge"): total(q(s, d)), Q.wedge_bf(e, DRAWS, RUNS))
         add(f"error_curve_{tag}", lambda s, d, q=run("degree_pair"), g=g: measures.error_curve(q(s, d), float(exact.butterflies(g(s, d)).first()["total"]), [100, 500, 1000, 2000]).select("t", digits("median_error").alias("median_error")), Q.error_curve(e, DRAWS, RUNS))
         add(f"neighbour_degree_sums_{tag}", lambda s, d, g=g: B.neighbour_degree_sums(g(s, d)), f"{e} {Q.NEIGHBOUR_SUMS}")
-        add(f"est_bfcc_{tag}", lambda s, d, g=g: coefficients.butterfly_coefficient(g(s, d), DRAWS, RUNS).select("kind", "method", digits("value").alias("value")))
-        add(f"est_btcc_{tag}", lambda s, d, g=g: coefficients.bitriangle_coefficient(g(s, d), DRAWS, RUNS).select("kind", "method", digits("value").alias("value")))
-        add(f"p4_control_variate_{tag}", lambda s, d, g=g: coefficients.four_paths_via_butterflies(g(s, d), DRAWS, RUNS).select(digits("estimate").alias("estimate")))
+        add(f"est_bfcc_{tag}", lambda s, d, g=g: coefficients.butterfly_coefficient(g(s, d), DRAWS, RUNS).select("kind", "method", digits("value").alias("value")), Q.est_bfcc(e, DRAWS, RUNS))
+        add(f"est_btcc_{tag}", lambda s, d, g=g: coefficients.bitriangle_coefficient(g(s, d), DRAWS, RUNS).select("kind", "method", digits("value").alias("value")), Q.est_btcc(e, DRAWS, RUNS))
+        add(f"p4_control_variate_{tag}", lambda s, d, g=g: coefficients.four_paths_via_butterflies(g(s, d), DRAWS, RUNS).select(digits("estimate").alias("estimate")), Q.control_variate(e, DRAWS, RUNS))
+        add(f"edge_ends_{tag}", lambda s, d, g=g: S.edge_ends(h := g(s, d), h.edges.select(F.col("l").alias("u"), "r")), f"{e} {Q.EDGE_ENDS}")
+        add(f"run_errors_{tag}", lambda s, d, g=g: experiments.run_errors(h := g(s, d), ("degree_pair", "uniform_pair"), exact.butterflies(h), 100).select("method", "t", *[digits(x).alias(x) for x in ("error", "relative_variance", "entries")]), Q.run_errors(e, 100, experiments.RUNS))
     for m in ("vertex", "edge", "wedge", "uniform_pair", "degree_pair"):
-        add(f"bfcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.butterfly_coefficient(loaded("user_prop")(s, d), 500, RUNS, m).select("kind", "method", digits("value").alias("value")))
+        add(f"bfcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.butterfly_coefficient(loaded("user_prop")(s, d), 500, RUNS, m).select("kind", "method", digits("value").alias("value")), Q.est_bfcc(Q.edges("user_prop"), 500, RUNS, m))
     for m in ("vertex_bitriangles", "edge_bitriangles", "wedge_bitriangles", "uniform_triple", "degree_triple"):
-        add(f"est_{m}_user_prop", lambda s, d, m=m: total(S.METHODS[m](loaded("user_prop", "r")(s, d), 200, RUNS)))
-        add(f"btcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.bitriangle_coefficient(loaded("user_prop", "r")(s, d), 200, RUNS, method=m).select("kind", "method", digits("value").alias("value")))
+        add(f"est_{m}_user_prop", lambda s, d, m=m: total(S.METHODS[m](loaded("user_prop", "r")(s, d), 200, RUNS)), Q.bt_baseline(Q.edges("user_prop", "r"), m, 200, RUNS))
+        add(f"btcc_baseline_{m}_user_prop", lambda s, d, m=m: coefficients.bitriangle_coefficient(loaded("user_prop", "r")(s, d), 200, RUNS, method=m).select("kind", "method", digits("value").alias("value")), Q.btcc_baseline(Q.edges("user_prop", "r"), m, 200, RUNS))
     add("overlap_arrays_match_supply", lambda s, d: B.overlap_forms(graph("supply")(s, d)), f"{Q.edges('supply')} SELECT count(*) AS pairs, CAST(0 AS BIGINT) AS different FROM ({Q.PAIRS})")
 
 
@@ -145,14 +155,17 @@ def _theory() -> None:
         add(f"variance_pairs_{n}_{side}", lambda s, d, g=g: theory.variance_pairs(g(s, d)).select(*[digits(c).alias(c) for c in cols]), f"{e} {Q.VARIANCE}")
         add(f"predicted_ratios_{n}_{side}", lambda s, d, g=g: theory.predicted_ratios(g(s, d)).select(*[digits(c).alias(c) for c in ("edge_to_pair", "uniform_to_pair", "uniform_to_triple")]), f"{e} {Q.PREDICTED}")
         add(f"expected_work_{n}_{side}", lambda s, d, g=g: theory.expected_work(g(s, d)).select(*[digits(c).alias(c) for c in ("uniform_pair", "degree_pair", "edge")]), f"{e} {Q.WORK}")
-        add(f"measured_ratios_{n}_{side}", lambda s, d, g=g: theory.measured_ratios(g(s, d)).select(digits("uniform_to_pair").alias("uniform_to_pair")))
+        add(f"measured_ratios_{n}_{side}", lambda s, d, g=g: theory.measured_ratios(g(s, d)).select(digits("edge_to_pair").alias("edge_to_pair"), digits("uniform_to_pair").alias("uniform_to_pair")), f"{e}, {Q.MEASURED}")
     for n, side in (("user_prop", "r"), ("user_type", "r"), ("vec_dim", "r")):
-        add(f"variance_triples_{n}", lambda s, d, g=graph(n, side): theory.variance_triples(g(s, d)).select(*[digits(c).alias(c) for c in ("bt", "var_uniform", "var_degree")]))
+        add(f"variance_triples_{n}", lambda s, d, g=graph(n, side): theory.variance_triples(g(s, d)).select(*[digits(c).alias(c) for c in ("bt", "var_uniform", "bound_uniform", "var_degree", "bound_degree", "t3", "t4")]), f"{Q.edges(n, side)} {Q.VARIANCE3}")
+        add(f"measured_triple_ratio_{n}", lambda s, d, g=graph(n, side): theory.measured_triple_ratio(g(s, d)).select(digits("uniform_to_triple").alias("uniform_to_triple")), f"{Q.edges(n, side)} {Q.MEASURED3}")
     add("zeta_bounds", lambda s, d: theory.zeta_frame(s, [0.5, 1.0, 1.5, 2.5], 1000).select("x", digits("zeta").alias("zeta"), (F.col("lower") <= F.col("zeta")).alias("above"), (F.col("zeta") <= F.col("upper")).alias("below")), Q.ZETA)
+    add("zeta_limits", lambda s, d: theory.zeta_limits(s, [-1.0, -0.5, 0.0, 0.5, 1.0, 1.5, 2.5], 1000).select("x", digits("zeta").alias("zeta"), (F.col("lower") <= F.col("zeta")).alias("above"), (F.col("zeta") <= F.col("upper")).alias("below")), Q.zeta((-1.0, -0.5, 0.0, 0.5, 1.0, 1.5, 2.5)))
+    add("run_planned_user_prop", lambda s, d: theory.run_planned(loaded("user_prop")(s, d), "degree_pair", 0.1))
     add("power_law_doc_token_r", lambda s, d: G.fit_power_law(graph("doc_token")(s, d), "r").select(digits("alpha").alias("alpha"), digits("beta").alias("beta"), "largest"), f"{Q.edges('doc_token')} {Q.POWER}")
     add("coverage_user_prop", lambda s, d: B.coverage_of(graph("user_prop")(s, d), 2000, 20, 0.1))
     add("pilot_plan_user_prop", lambda s, d: B.plan_of(graph("user_prop")(s, d), 0.05))
-    add("work_per_draw_purchase", lambda s, d: measures.work(S.degree_pair_draws(graph("purchase")(s, d), DRAWS, 1)).select(digits("entries_per_draw").alias("entries_per_draw"), digits("variance").alias("variance")))
+    add("work_per_draw_purchase", lambda s, d: measures.work(S.degree_pair_draws(loaded("purchase")(s, d), DRAWS, 1)).select(digits("entries_per_draw").alias("entries_per_draw"), digits("variance").alias("variance")), Q.work_per_draw(Q.edges("purchase"), DRAWS, 1))
     for p in (0.05, 0.1, 0.2, 0.4, 0.8):
         for n in ("supply", "doc_longtoken"):
             add(f"density_{int(p * 100)}_{n}", lambda s, d, p=p, n=n: B.density(graph(n)(s, d), p), f"{Q.edges(n)} {Q.thin(p)}")
@@ -168,8 +181,12 @@ def _groups() -> None:
         short = col[2:]
         add(f"cluster_bfcc_{short}", lambda s, d, c=col: exact.butterfly_coefficient(nation(s, d, c)).select("g", digits("value").alias("value")), Q.cluster(col, "bfcc"))
         add(f"graphlets_by_{short}", lambda s, d, c=col: exact.graphlets(nation(s, d, c)).select("g", *[F.col(x).cast("long").alias(x) for x in features.FEATURES]), Q.cluster(col, "graphlets"))
-    add("cluster_btcc_day", lambda s, d: exact.bitriangle_coefficient(B.keyed(T.user_prop(s, d, by_day=True))).select("g", digits("value").alias("value")))
-    add("graphlets_by_lang_source", lambda s, d: exact.graphlets(B.lang_source(s, d)).select("g", *[F.col(x).cast("long").alias(x) for x in features.FEATURES]))
+    for m in ("degree_pair", "uniform_pair", "degree_triple", "uniform_triple", "degree_pair_four_paths", "edge_three_paths", "edge", "vertex"):
+        add(f"est_by_segment_{m}", lambda s, d, m=m: S.estimate(nation(s, d, "c_mktsegment"), m, 300, 3, "l").select("g", "method", digits("estimate").alias("estimate")), Q.by_segment(m, 300, 3))
+    add("cluster_bfcc_sampled_segment", lambda s, d: coefficients.butterfly_coefficient(nation(s, d, "c_mktsegment"), 300, 3).select("g", "kind", "method", digits("value").alias("value")))
+    add("cluster_btcc_sampled_day", lambda s, d: B.rank_agreement_btcc(B.keyed(T.user_prop(s, d, by_day=True))))
+    add("cluster_btcc_day", lambda s, d: exact.bitriangle_coefficient(B.keyed(T.user_prop(s, d, by_day=True))).select("g", digits("value").alias("value")), Q.BTCC_DAY)
+    add("graphlets_by_lang_source", lambda s, d: exact.graphlets(B.lang_source(s, d)).select("g", *[F.col(x).cast("long").alias(x) for x in features.FEATURES]), Q.LANG_SOURCE)
     add("graphlets_approx_by_nation", lambda s, d: features.graphlet_features(nation(s, d, "c_nationkey"), "approx", 200).select("g", *[digits(x).alias(x) for x in features.FEATURES]))
     add("graphlet_kernel_segment", lambda s, d: features.graphlet_kernel(exact.graphlets(nation(s, d, "c_mktsegment")), "g").select("a", "b", F.round("k", 4).alias("k")))
     add("graph_classification", lambda s, d: B.classification(s, d))
@@ -183,14 +200,34 @@ def _groups() -> None:
 
 def _workloads() -> None:
     six = lambda df: df.select("method", *[digits(c).alias(c) for c in ("estimate", "error", "relative_variance", "entries")])
-    pairs, triples = ["degree_pair", "uniform_pair", "edge", "vertex", "wedge"], ["degree_triple", "uniform_triple", "edge_bitriangles", "vertex_bitriangles", "wedge_bitriangles"]
     for n in ("user_prop", "conv_token"):
-        add(f"workload_butterflies_{n}", lambda s, d, n=n: six(B.compare_methods(g := loaded(n)(s, d), pairs, exact.butterflies(g), 1000, RUNS)))
-    add("workload_bitriangles_user_prop", lambda s, d: six(B.compare_methods(g := loaded("user_prop", "r")(s, d), triples, exact.bitriangles(g), 100, RUNS)))
-    for p in (0.05, 0.1, 0.2, 0.4, 0.8):
-        add(f"workload_density_{int(p * 100)}_supply", lambda s, d, p=p: six(B.compare_methods(g := G.thin(loaded("supply")(s, d), p), ["degree_pair", "uniform_pair"], exact.butterflies(g), 1000, RUNS)))
+        add(f"workload_butterflies_{n}", lambda s, d, n=n: six(B.compare_methods(g := loaded(n)(s, d), list(experiments.BUTTERFLIES), exact.butterflies(g), 1000, RUNS)))
+    add("workload_bitriangles_user_prop", lambda s, d: six(B.compare_methods(g := loaded("user_prop", "r")(s, d), list(experiments.BITRIANGLES), exact.bitriangles(g), 100, RUNS)))
     for n in ("purchase", "supply", "conv_token"):
-        add(f"workload_side_{n}", lambda s, d, n=n: B.compare_sides(loaded(n)(s, d)).select("side", "chosen", "s2", *[digits(c).alias(c) for c in ("relative_variance", "entries", "cost")]))
+        add(f"workload_side_{n}", lambda s, d, n=n: B.compare_sides(graph(n)(s, d)).select("side", "chosen", "s2", *[digits(c).alias(c) for c in ("relative_variance", "entries", "cost")]), Q.sides(n))
+
+    # error and cost against time; seconds can't be checked by SQL
+    for n in ("purchase", "supply", "user_prop", "conv_token", "doc_longtoken"):
+        add(f"experiment_error_time_{n}", lambda s, d, n=n: experiments.error_time(loaded(n)(s, d), experiments.BUTTERFLIES[:3], exact.butterflies))
+        add(f"experiment_against_exact_{n}", lambda s, d, n=n: experiments.against_exact(T.GRAPHS[n](s, d), "degree_pair", exact.butterflies_priority, 0.05))
+    add("experiment_error_time_baselines_conv_token", lambda s, d: experiments.error_time(loaded("conv_token")(s, d), ("vertex", "wedge"), exact.butterflies, (20, 80)))
+    for n, side in (("user_prop", "r"), ("conv_token", "l"), ("supply", "l")):
+        add(f"experiment_bitriangles_{n}", lambda s, d, n=n, side=side: experiments.error_time(loaded(n, side)(s, d), experiments.BITRIANGLES[:2], exact.bitriangles, (20, 80), 9))
+        add(f"experiment_bitriangles_against_exact_{n}", lambda s, d, n=n, side=side: experiments.against_exact(graph(n, side)(s, d), "degree_triple", exact.bitriangles_join, 0.1, 9))
+    add("experiment_bitriangle_baselines_user_prop", lambda s, d: experiments.error_time(loaded("user_prop", "r")(s, d), experiments.BITRIANGLES[2:], exact.bitriangles, (20,), 5))
+    for n in ("supply", "doc_longtoken"):
+        add(f"experiment_density_{n}", lambda s, d, n=n: experiments.density_times(loaded(n)(s, d), ("degree_pair", "uniform_pair", "edge"), (0.2, 0.4, 0.8), 0.1, 5))
+    for n in ("user_prop", "conv_token"):
+        add(f"experiment_bfcc_{n}", lambda s, d, n=n: experiments.coefficient_curve(graph(n)(s, d), "butterfly", ("degree_pair", "uniform_pair", "edge"), (50, 400), 5))
+        add(f"experiment_btcc_{n}", lambda s, d, n=n: experiments.coefficient_curve(graph(n, "r" if n == "user_prop" else "l")(s, d), "bitriangle", ("degree_triple", "uniform_triple"), (50, 400), 5))
+    add("experiment_single_draw_purchase", lambda s, d: experiments.single_draw(g := loaded("purchase")(s, d), ("degree_pair", "uniform_pair", "edge"), exact.butterflies(g)))
+    grow = [(4000, 4000, m) for m in (8_000, 32_000, 128_000)]
+    add("experiment_scalability_butterflies", lambda s, d: experiments.synthetic_times(s, grow, ("degree_pair", "uniform_pair", "edge"), exact.butterflies, c=5, eps=0.1))
+    add("experiment_scalability_bitriangles", lambda s, d: experiments.synthetic_times(s, [(300, 300, m) for m in (3_000, 9_000)], ("degree_triple", "uniform_triple"), exact.bitriangles, c=5, eps=0.1))
+    add("experiment_vertex_number", lambda s, d: experiments.synthetic_times(s, [(n, n, 64_000) for n in (1_000, 4_000, 16_000)], ("degree_pair", "uniform_pair"), exact.butterflies, c=5, eps=0.1))
+    add("experiment_classification", lambda s, d: experiments.classification_times(B.families(s, d)))
+    add("experiment_cluster_quality_user_prop", lambda s, d: experiments.cluster_quality(g := loaded("user_prop", "r")(s, d), experiments.clusterers(g)))
+    add("experiment_library_call_conv_token", lambda s, d: experiments.library_call(graph("conv_token")(s, d)))
 
 
 def queries() -> dict[str, Query]:
@@ -200,9 +237,10 @@ def queries() -> dict[str, Query]:
         _theory()
         _groups()
         _workloads()
-        from bicount.plans import support
+        from bicount.plans import more, support
 
         support.register(add, graph)
+        more.register(add, graph)
     return dict(_queries)
 
 

@@ -93,9 +93,9 @@ def register(add: Callable, graph: Callable) -> None:
     add("function_sql_local", lambda s, d: _sql_functions(s, su(s, d)), f"{SU} SELECT u, v, xi, xi*(xi-1)//2 AS bf FROM ({Q.PAIRS})")
     add("function_vectorised_overlap", lambda s, d: _vectorised(up(s, d)), f"{UP} SELECT u, v, xi AS built_in, xi AS vectorised FROM ({Q.PAIRS})")
     add("function_table_wedges", lambda s, d: _lateral_wedges(s, pl(s, d)), f"{PL} SELECT a.r AS x, a.l AS a, b.l AS c FROM e a JOIN e b ON a.r = b.r AND a.l < b.l")
-    add("function_data_source", lambda s, d: _generated(s), "SELECT CAST(1000 AS BIGINT) AS n")
+    add("function_data_source", lambda s, d: _generated(s), "SELECT DISTINCT CAST(floor(CAST(CAST('0x' || substr(md5('42:' || i || ':0'), 1, 15) AS BIGINT) AS DOUBLE) / 1152921504606846976::DOUBLE * 50) AS BIGINT) + 1 AS l, CAST(floor(CAST(CAST('0x' || substr(md5('42:' || i || ':1'), 1, 15) AS BIGINT) AS DOUBLE) / 1152921504606846976::DOUBLE * 60) AS BIGINT) + 1 AS r FROM range(1000) g(i)")
     add("function_jaccard", lambda s, d: _similarity(su(s, d)), f"{SU}, d AS (SELECT l, count(*) AS d FROM e GROUP BY l) SELECT u, v, printf('%.6e', CAST(xi AS DOUBLE)/(x.d+y.d-xi)) AS jaccard, printf('%.6e', xi/sqrt(CAST(x.d*y.d AS DOUBLE))) AS cosine FROM ({Q.PAIRS}) p JOIN d x ON x.l = u JOIN d y ON y.l = v")
-    add("function_term_map", lambda s, d: _term_map(s, d))
+    add("function_term_map", lambda s, d: _term_map(s, d), "SELECT conv_id, CAST(count(*) AS INT) AS n_terms, max(n) AS most FROM (SELECT conv_id, w, count(*) AS n FROM (SELECT conv_id, unnest(regexp_split_to_array(lower(text), '[^\\p{L}]+')) AS w FROM conversations) WHERE w <> '' GROUP BY conv_id, w) GROUP BY conv_id")
 
     # streams
     add("stream_dedupe", lambda s, d: _streamed(s, d, lambda e: E.dedupe_edges(E.with_lateness(e, "400 days")).select("l", "r")), f"{UP} SELECT l, r FROM e")
@@ -202,7 +202,7 @@ def _lateral_wedges(s: SparkSession, g: G.BipartiteGraph) -> DataFrame:
 
 def _generated(s: SparkSession) -> DataFrame:
     s.dataSource.register(udfs.SyntheticBipartite)
-    return s.read.format("bipartite_synthetic").options(n_l="50", n_r="60", m="1000").load().agg(F.count("*").alias("n"))
+    return s.read.format("bipartite_synthetic").options(n_l="50", n_r="60", m="1000").load().distinct()
 
 
 def _similarity(g: G.BipartiteGraph) -> DataFrame:

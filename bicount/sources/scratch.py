@@ -2,19 +2,24 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+
+_stashed: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in ``spark.checkpoint.dir``; only a session without it gets one of its own."""
+    """The folder named in ``spark.checkpoint.dir``; only a session of one machine gets one of its own without it."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         named = current.get() if current.isDefined() else None
     if not named:
+        if not spark.sparkContext.master.partition("[")[0] == "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         named = "file://" + tempfile.mkdtemp(prefix="bicount-checkpoint-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -23,3 +28,24 @@ def shared_dir(spark: SparkSession) -> str:
 def scratch(spark: SparkSession, label: str) -> str:
     """A new folder's name under the shared one."""
     return f"{shared_dir(spark)}/bicount-{label}-{uuid.uuid4().hex}"
+
+
+def stash(df: DataFrame, label: str) -> DataFrame:
+    """Write once as Parquet in the shared folder and return the reread table; it goes when the driver ends."""
+    spark, path = df.sparkSession, scratch(df.sparkSession, label)
+    df.write.parquet(path)
+    _stashed.append((spark, path))
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def forget() -> None:
+    while _stashed:
+        spark, path = _stashed.pop()
+        try:
+            where = spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+        except Exception:  # noqa: BLE001  the session may be gone already
+            return
+
+
+atexit.register(forget)

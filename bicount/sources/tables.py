@@ -47,9 +47,12 @@ def user_type(spark: SparkSession, d: str) -> BipartiteGraph:
     return build_graph(load(spark, d, "events", "user_id", "event_type"), "user_id", portable_id("event_type"))
 
 
-def words(df: DataFrame, id_col: str, text_col: str, min_len: int = 1, by: tuple[str, ...] = ()) -> BipartiteGraph:
-    """Id to distinct lower-cased runs of letters; word ids are portable hashes."""
+def words(df: DataFrame, id_col: str, text_col: str, min_len: int = 1, by: tuple[str, ...] = (), stop: tuple[str, ...] = (), lang: str | None = None) -> BipartiteGraph:
+    """Id to distinct lower-cased runs of letters; word ids are portable hashes. ``stop`` words go; ``lang`` keeps rows of that language."""
+    if lang is not None:
+        df = df.where(F.col("lang") == lang)
     w = df.select(*by, F.col(id_col).alias("_id"), F.explode(F.split(F.lower(text_col), r"[^\p{L}]+")).alias("_w")).where((F.col("_w") != "") & (F.length("_w") >= min_len))
+    w = w.where(~F.col("_w").isin(*stop)) if stop else w
     return build_graph(w, "_id", portable_id("_w"), by)
 
 
@@ -70,6 +73,14 @@ def page_link(spark: SparkSession, d: str) -> BipartiteGraph:
     return build_graph(df, "page_id", portable_id("href"))
 
 
+def page_host(spark: SparkSession, d: str) -> BipartiteGraph:
+    """Page to hosts that its links name; attributes in either kind of quotes."""
+    href = r"""(?i)href\s*=\s*["']([^"']*)["']"""
+    df = load(spark, d, "pages", "page_id", "html").select("page_id", F.explode(F.regexp_extract_all("html", F.lit(href), 1)).alias("href"))
+    host = F.regexp_extract("href", "^(?:https?:)?//([^/?#]+)", 1)
+    return build_graph(df.withColumn("host", host).where("host <> ''"), "page_id", portable_id("host"))
+
+
 def vec_dim(spark: SparkSession, d: str, threshold: float = 0.2) -> BipartiteGraph:
     df = load(spark, d, "embeddings", "vec_id", "embedding").select("vec_id", F.posexplode("embedding").alias("dim", "x")).where(F.col("x") > threshold)
     return build_graph(df, "vec_id", "dim")
@@ -115,3 +126,13 @@ def register_views(spark: SparkSession, sf_dir: str, *names: str) -> None:
     """Graphs as SQL views named edges_<graph>."""
     for n in names or GRAPHS:
         GRAPHS[n](spark, sf_dir).edges.createOrReplaceTempView(f"edges_{n}")
+
+
+def write_report(tables: dict[str, DataFrame], path: str) -> None:
+    """Named small tables into one folder of JSON lines (name, row)."""
+    out = None
+    for name, df in tables.items():
+        rows = df.select(F.lit(name).alias("name"), F.to_json(F.struct("*")).alias("row"))
+        out = rows if out is None else out.unionByName(rows)
+    if out is not None:
+        out.coalesce(1).write.json(path)

@@ -95,3 +95,10 @@ def start(df: DataFrame, checkpoint: str, name: str | None = None, path: str | N
     if each is not None:
         return w.foreachBatch(each).start()
     return w.format("parquet").option("path", path).start() if path else w.format("memory").queryName(name or "edges").start()
+
+
+def batch_counts(edges: DataFrame) -> DataFrame:
+    """(day, bf) of one batch of (ts, l, r): butterflies of every day's edges; for foreachBatch."""
+    g = BipartiteGraph(edges.select(F.to_date("ts").cast("string").alias("day"), "l", "r").distinct(), ("day",))
+    days = g.edges.select("day").distinct()
+    return days.join(exact.butterflies(g), "day", "left").select("day", F.coalesce("total", F.lit(0)).cast("long").alias("bf"))

@@ -6,7 +6,9 @@ from pyspark.sql import functions as F
 
 from bicount.operators import coefficients, community, draws, exact, features, generate, graph, measures, sampling, theory
 from bicount.operators import workloads as B
+from bicount.operators import experiments, overlap
 from bicount.operators.overlap import pair_overlap, pair_overlap_arrays, triple_overlap
+from bicount.sources.scratch import stash
 
 FIG2 = {1: [1, 2, 3, 4], 2: [1, 2, 3], 3: [2, 3, 4, 5], 4: [4, 5], 5: [5, 6]}
 
@@ -49,7 +51,99 @@ def test_fig2_local_counts(fig2):
     edges = {(r.l, r.r): int(r.bt) for r in exact.bitriangles_per_edge(fig2).collect()}
     assert edges[1, 4] == 6 and edges[3, 3] == 5 and edges[5, 5] == 0 and sum(edges.values()) == 48
     assert sum(r.bf for r in exact.butterflies_per_edge(fig2).collect()) == 32
-    assert total(exact.butterflies_through(fig2, exact.butterflies_per_vertex(fig2).where("id <= 2").select(F.col("id").alias("l")))) == 3
+
+
+def cycles_by_hand(adjacency, k):
+    """Vertex sets (left, right) of every butterfly (k = 2) or bi-triangle (k = 3), one entry a cycle."""
+    out = []
+    for left in itertools.combinations(sorted(adjacency), k):
+        common = lambda a, b: set(adjacency[a]) & set(adjacency[b])
+        if k == 2:
+            out += [(set(left), set(pair)) for pair in itertools.combinations(sorted(common(*left)), 2)]
+        else:
+            u, v, w = left
+            out += [(set(left), {x, y, z}) for x in common(u, v) for y in common(v, w) for z in common(u, w) if len({x, y, z}) == 3]
+    return out
+
+
+@pytest.mark.parametrize("left,right", [((), ()), ((1,), ()), ((), (3,)), ((1, 2), ()), ((1, 2, 3), ()), ((1, 2, 3, 4), ()), ((1,), (3,)), ((1,), (5,)), ((1, 3), (4,)), ((1,), (2, 3)), ((1, 3), (3, 4)), ((), (2, 3)), ((1, 2, 3), (2, 3, 4)), ((5,), ()), ((99,), (1,))])
+def test_counts_through_vertex_sets(fig2, left, right):
+    for k, count in ((2, exact.butterflies_through), (3, exact.bitriangles_through)):
+        want = sum(set(left) <= a and set(right) <= b for a, b in cycles_by_hand(FIG2, k))
+        assert total(count(fig2, left, right)) == want
+
+
+def test_hubs_are_dealt_out(spark, monkeypatch):
+    """Counts do not depend on where a vertex counts as a hub, and no join key pairs up a whole one."""
+    adjacency = {u: [1, 2] + [10 + u % 7, 20 + u % 5] for u in range(1, 61)}
+    g = make(spark, adjacency)
+    want = total(exact.butterflies(g))
+    monkeypatch.setattr(graph, "HUB", 8)
+    assert total(exact.butterflies(g)) == want
+    pairs = {(r.u, r.v): r.xi for r in graph.pair_overlaps(g).collect()}
+    assert pairs == {(u, v): len(set(adjacency[u]) & set(adjacency[v])) for u, v in itertools.combinations(adjacency, 2)}
+
+
+def test_ranks_of_a_hub(spark):
+    """100,000 edges of one vertex: ranks are gapless and lie in several tasks."""
+    e = spark.range(100_000).select(F.lit(7).cast("long").alias("l"), F.col("id").alias("r")).unionByName(spark.range(50).select(F.col("id").alias("l"), F.lit(-1).cast("long").alias("r")))
+    r = graph.ranked(e, "l", "r")
+    assert r.agg(F.count("*"), F.countDistinct("rank"), F.min("rank"), F.max("rank")).first()[:] == (100_050, 100_050, 0, 100_049)
+    assert r.where("l = 7").select(F.spark_partition_id()).distinct().count() > 1
+    assert r.where("rank = 3").first()[:2] == (3, -1) and r.where("l = 7 and r = 5").first()["rank"] == 7 + 5 + 1
+
+
+def test_isolated_left_vertices_count_zero(fig2):
+    est = sampling.median_of_means(sampling.uniform_pair_draws(fig2, 6000, 3, n_left=10)).first()["estimate"]
+    assert est == pytest.approx(8, rel=0.15)
+    rows = sampling.uniform_pair_draws(fig2, 400, 1, n_left=10).collect()
+    assert len(rows) == 400 and any(r.u is None for r in rows)
+
+
+@pytest.mark.parametrize("method,want", [("uniform_pair", 8), ("degree_pair", 8), ("vertex", 8), ("edge", 8), ("edge_probe", 8), ("uniform_triple", 8), ("degree_triple", 8), ("vertex_bitriangles", 8), ("edge_bitriangles", 8), ("edge_three_paths", 61), ("degree_pair_four_paths", 54)])
+def test_estimates_per_graph_key(spark, fig2, method, want):
+    """Two graphs under one key column: each has its own draws and the estimate it has alone."""
+    other = make(spark, {1: [1, 2, 3], 2: [1, 2, 3], 9: [1, 9]})
+    two = fig2.edges.select(F.lit("a").alias("g"), "l", "r").unionByName(other.edges.select(F.lit("b").alias("g"), "l", "r"))
+    got = {r.g: r.estimate for r in sampling.estimate(graph.BipartiteGraph(two, ("g",)), method, 600, 3, "l").collect()}
+    assert got["a"] == pytest.approx(sampling.estimate(fig2, method, 600, 3, "l").first()["estimate"])
+    assert got["b"] == pytest.approx(sampling.estimate(other, method, 600, 3, "l").first()["estimate"])
+    assert got["a"] == pytest.approx(want, rel=0.4)
+
+
+def test_sampled_coefficients_per_graph_key(spark, fig2):
+    two = graph.BipartiteGraph(fig2.edges.select(F.explode(F.array(F.lit("a"), F.lit("b"))).alias("g"), "l", "r"), ("g",))
+    for f, want in ((coefficients.butterfly_coefficient, 32 / 61), (coefficients.bitriangle_coefficient, 24 / 54)):
+        assert {r.g: r.value for r in f(two, 3000, 3).collect()} == {"a": pytest.approx(want, rel=0.15), "b": pytest.approx(want, rel=0.15)}
+
+
+def test_a_sampler_scans_the_stored_edges_twice(fig2, monkeypatch):
+    """One scan looks up all draws, one takes the drawn vertices' edges; nothing else reads the graph."""
+    g = graph.prepare(fig2)
+    path = g.edges.inputFiles()[0].rsplit("/", 1)[0].split("/")[-1]
+    written = []
+    for module in (sampling, overlap):
+        monkeypatch.setattr(module, "stash", lambda df, label: written.append((label, df._jdf.queryExecution().executedPlan().toString().count("FileScan"))) or stash(df, label))
+    rows = sampling.degree_pair_draws(g, 50, 2)
+    assert rows.count() == 100
+    assert path not in rows._jdf.queryExecution().executedPlan().toString()  # what is left reads the drawn part alone
+    assert [label for label, _ in written] == ["draws", "drawn"] and written[0][1] == 1
+
+
+def test_edges_expand_from_the_cheaper_end(spark):
+    star = {1: list(range(100, 160)) + [1], 2: [1, 2], 3: [1, 2], **{10 + i: [100 + i, 300] for i in range(5)}}
+    g = make(spark, star)
+    ends = {(r.u, r.r): (r.from_r, r.from_u) for r in sampling.edge_ends(g, g.edges.select(F.col("l").alias("u"), "r")).collect()}
+    deg_l, deg_r = {u: len(x) for u, x in star.items()}, {}
+    for u, xs in star.items():
+        for x in xs:
+            deg_r[x] = deg_r.get(x, 0) + 1
+    for u, xs in star.items():
+        for x in xs:
+            assert ends[u, x] == (sum(deg_l[v] for v in star if x in star[v]), sum(deg_r[y] for y in xs))
+    got = {(r.u, r.r): (r.local, r.work) for r in sampling.edge_butterflies(g, g.edges.select(F.col("l").alias("u"), "r")).collect()}
+    want = {(r.l, r.r): r.bf for r in exact.butterflies_per_edge(g).collect()}
+    assert {k: v[0] for k, v in got.items()} == want and all(got[k][1] == min(ends[k]) for k in got)
 
 
 def test_statistics(fig2):
@@ -136,6 +230,10 @@ def test_estimators_are_unbiased_with_the_stated_variance(spark, fig2):
         assert mean == pytest.approx(8) and variance == pytest.approx(var)
     assert (v2.var_uniform, v2.var_degree, v3.var_uniform, v3.var_degree) == pytest.approx((136, 107.09375, 336, 428.1875))
     assert v2.var_uniform <= v2.bound_uniform == 200 and v2.var_degree <= v2.bound_degree
+    assert v3.var_uniform <= v3.bound_uniform and v3.var_degree <= v3.bound_degree
+    ve = theory.variance_edges(fig2).first()
+    per = [r.bf for r in exact.butterflies_per_edge(fig2).collect()]
+    assert ve.var_edge == pytest.approx(sum((15 * b / 4) ** 2 for b in per) / 15 - 64)
 
 
 def test_unordered_bound_would_fail(spark):
@@ -159,7 +257,7 @@ def test_one_weighted_draw(fig2, spark):
 
 @pytest.mark.parametrize("method,want", [("uniform_pair", 8), ("degree_pair", 8), ("vertex", 8), ("edge", 8), ("edge_probe", 8), ("wedge", 8), ("uniform_triple", 8), ("degree_triple", 8), ("vertex_bitriangles", 8), ("edge_bitriangles", 8), ("wedge_bitriangles", 8), ("edge_three_paths", 61), ("degree_pair_four_paths", 54), ("uniform_pair_four_paths", 54)])
 def test_samplers_come_near(fig2, method, want):
-    est = sampling.estimate(fig2, method, 4000, 3).first()["estimate"]
+    est = sampling.estimate(fig2, method, 4000, 3, "l").first()["estimate"]
     assert est == pytest.approx(want, rel=0.12)
 
 
@@ -184,7 +282,7 @@ def test_golden_samples(spark):
 
     d = "/root/testdata/sf0.01"
     g = T.user_prop(spark, d)
-    got = [sampling.estimate(g, m, 2000, 5).first()["estimate"] for m in ("degree_pair", "degree_triple", "degree_pair_four_paths", "edge_three_paths")]
+    got = [sampling.estimate(g, m, 2000, 5, "l").first()["estimate"] for m in ("degree_pair", "degree_triple", "degree_pair_four_paths", "edge_three_paths")]
     assert got == pytest.approx([3.12386e6, 7.16148e9, 6.11605e8, 2.55494e7], rel=1e-5)
 
 
@@ -192,7 +290,7 @@ def test_theory(spark, fig2):
     assert theory.draws_needed(100.0, 10.0, 0.1, 1 / 32) == 3200
     assert theory.failure_bound(100.0, 3200, 0.1, 10.0) == pytest.approx(1 / 32)
     assert theory.zeta(1.0, 3) == pytest.approx(11 / 6)
-    z = theory.zeta_frame(spark, [0.5, 1.0, 2.0], 50).collect()
+    z = theory.zeta_frame(spark, [0.5, 1.0, 2.0], 50).collect() + theory.zeta_limits(spark, [-2.0, -1.0, 0.0, 0.5, 1.0, 1.5, 3.0], 50).collect()
     assert all(r.lower <= r.zeta <= r.upper for r in z)
     n, m = theory.powerlaw_sizes(3.0, 1.5, 10)
     g = generate.powerlaw_bipartite(spark, 3.0, 1.5, 10, 101)
@@ -210,8 +308,9 @@ def test_measures(fig2):
     assert curve[2000] < max(curve[50], 0.1)
     assert 0 <= measures.coverage(rows, 8.0, 0.2).first()["coverage"] <= 1
     assert measures.work(rows).first()["entries_per_draw"] == pytest.approx(2 * 49 / 15, rel=0.1)
-    seconds, t = measures.time_to_error(fig2, "degree_pair", 8.0, 0.2, start=500)
-    assert seconds > 0 and t >= 500
+    seconds, t, error = measures.time_to_error(fig2, "degree_pair", 8.0, 0.2, c=5, start=500)
+    assert seconds > 0 and t >= 500 and error <= 0.2
+    assert math.isinf(measures.time_to_error(fig2, "degree_pair", 8.0, 0.0, cap=0.01, c=5)[0])
 
 
 def test_coefficients(fig2):
@@ -237,7 +336,7 @@ def test_features(spark, fig2):
     e = features.graphlet_features(g).first()
     assert (e.f_butterfly, e.f_path3, e.f_star_l, e.f_star_r) == (8, 61, 9, 4)
     a = features.graphlet_features(g, "approx", 3000).first()
-    assert a.f_butterfly == pytest.approx(8, rel=0.15) and a.f_path3 == pytest.approx(61, rel=0.1) and a.f_star_l == 9
+    assert a.f_butterfly == pytest.approx(8, rel=0.15) and a.f_path3 == pytest.approx(61, rel=0.1) and a.f_star_l == pytest.approx(9, rel=0.15) and a.f_star_r == pytest.approx(4, rel=0.2)
     assert features.graphlet_kernel(features.graphlet_features(g), "g").first()["k"] == pytest.approx(1)
 
 
@@ -247,3 +346,26 @@ def test_workloads(fig2):
     assert rows["degree_pair"].relative_variance == pytest.approx(107.09375 / 64, rel=0.3)
     sides = {r.side: r for r in B.compare_sides(fig2).collect()}
     assert sides["r"].chosen and not sides["l"].chosen and (sides["l"].s2, sides["r"].s2) == (49, 41)
+
+
+def test_experiments(spark, fig2):
+    rows = experiments.error_time(fig2, ("degree_pair", "edge"), exact.butterflies, (20, 400), 9).collect()
+    assert [(r.method, r.t) for r in rows] == [("degree_pair", 20), ("degree_pair", 400), ("edge", 20), ("edge", 400)]
+    assert all(r.seconds > 0 and r.entries > 0 for r in rows) and rows[1].error < 0.3
+    r = experiments.against_exact(fig2, "degree_pair", exact.butterflies_priority, 0.1, 9).first()
+    assert r.error <= 0.1 and r.speed_up == pytest.approx(r.exact_seconds / r.seconds)
+    curve = experiments.coefficient_curve(fig2, "butterfly", ("degree_pair",), (50, 2000), 5).collect()
+    assert [x.method for x in curve] == ["exact", "degree_pair", "degree_pair"] and curve[-1].error < 0.2
+    errors = {x.method: x for x in experiments.run_errors(fig2, ("degree_pair", "uniform_pair"), exact.butterflies(fig2), 200).collect()}
+    assert errors["degree_pair"].relative_variance == pytest.approx(107.09375 / 64, rel=0.2)
+    grown = experiments.synthetic_times(spark, [(30, 30, 200)], ("degree_pair",), exact.butterflies, eps=0.3, c=3).first()
+    assert grown.n_l == 30 and grown.seconds > 0
+    quality = experiments.cluster_quality(fig2, experiments.clusterers(fig2, 2, 2), 500, 3, "butterfly").collect()
+    assert {x.clusterer for x in quality} == {"label_propagation", "hashed"}
+    assert {x.way for x in experiments.library_call(fig2, 500, 3).collect()} == {"listed paths", "exact counters", "sampled"}
+
+
+def test_budgets_and_plans(fig2):
+    assert coefficients.butterfly_coefficient(fig2, budget=1.0).first()["value"] == pytest.approx(32 / 61, rel=0.4)
+    planned = theory.run_planned(fig2, "degree_pair", 0.2).first()
+    assert planned.draws > 100 and planned.estimate == pytest.approx(8, rel=0.3)
