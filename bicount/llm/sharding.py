@@ -15,7 +15,7 @@ few cells ask, or ``PATIENCE`` rounds in a row have not made them fewer.
 The last step makes sizes exact (law ``rows``: counts at most one apart). A shard keeps
 its linked documents up to its count, groups one after another; what is beyond it and all
 lone documents fill the places left over, in order. So besides groups that propagation
-left apart, only the group on an overfull shard's limit is divided. Positions come from
+left apart, only a group on an overfull shard's limit or on a cut of that order is divided. Positions come from
 counts of small pieces of that order (large groups by lane), never from sorting everything
 in one task.
 

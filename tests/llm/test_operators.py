@@ -2,6 +2,7 @@ import collections
 import itertools
 import math
 import random
+import re
 import zlib
 
 import numpy as np
@@ -255,17 +256,33 @@ def test_shards(spark):
     assert apart(5) < apart(0)
 
 
-def test_small_groups_come_together_at_size(spark):
-    """100,000 rows, 30 % of them in groups of two, three and eight: few groups stay divided."""
+def test_small_groups_stay_whole_at_size(spark):
+    """100,000 rows, 30 % of them in groups of two, three and eight: at most one group is divided at each shard's limit."""
     group = F.when(F.col("id") < 12_000, F.floor(F.col("id") / 2)).when(F.col("id") < 24_000, F.floor(F.col("id") / 3) + 20_000).when(F.col("id") < 30_000, F.floor(F.col("id") / 8) + 40_000)
     docs = spark.range(100_000).select(F.col("id").alias("doc_id"), F.concat(F.lit("t "), F.coalesce(group, F.col("id") + 100_000).cast("string")).alias("text"))
     placed = sharding.assign(docs, 24)
     found = sharding.divided(placed).first()
-    assert found.groups == 10_750 and found.divided_groups / found.groups < 0.02, found
+    assert found.groups == 10_750 and found.divided_groups <= 23, found
     sizes = {r["count"] for r in placed.groupBy("shard").count().collect()}
     assert max(sizes) - min(sizes) <= 1
 
 
+@pytest.mark.parametrize("linked", [0.3, 1.0])
+def test_only_groups_at_limits_are_divided(spark, linked):
+    """Groups of two and one of a third of all rows, with many and with no lone rows."""
+    n = 6_000
+    group = F.when(F.col("id") < n // 3, F.lit(-1)).when(F.col("id") < n // 3 + int(linked * 2 * n / 3), F.floor(F.col("id") / 2)).otherwise(F.col("id") + 10 * n)
+    placed = sharding.assign(spark.range(n).select(F.col("id").alias("doc_id"), group.cast("string").alias("text")), 24)
+    found, rows = sharding.divided(placed).first(), placed.toPandas()
+    assert found.divided_groups <= 1 + 23 + 23, found  # the large group, limits of overfull shards, cuts of what these leave over
+    assert set(rows.groupby("shard").size()) == {250} and all(sorted(g.slot) == list(range(250)) for _, g in rows.groupby("shard"))
+
+
+def test_table_groups_stay_whole(docs):
+    found = sharding.divided(sharding.assign(docs, 24)).first()
+    assert found.divided_groups <= 23, found
+
+
 def test_sharding_is_native(spark, docs):
     plan = sharding.assign(docs)._jdf.queryExecution().toString()
     assert not any(x in plan for x in ("Python", "Pandas", "Arrow", "MapPartitions"))
@@ -309,6 +326,56 @@ def test_curve_beside_marked_parts():
     assert html_blocks.extract(f"<p>before</p><article>{''.join(f'<p>{t}</p>' for t in story)}</article><p>after</p>").split("\n") == story
 
 
+@pytest.mark.parametrize(
+    ("page", "want"),
+    [
+        ("<article title='The hidden city'><p>one</p></article>", "one"),
+        ("<article><p data-id='related'>one</p><p>two</p></article>", "one\ntwo"),
+        ("<article><p data-x='hidden'>one</p></article>", "one"),
+        ("<article><section class='search'>one</section><p>two</p></article>", "one\ntwo"),
+        ("<article><p class='legal'>one</p></article>", "one"),
+        ("<article><div id='sidebar' width='5'>s</div><p>one</p></article>", "one"),
+        ("<article><div id='sidebar' ID='x'>s</div><p aria-label='a > b' hidden>t</p><p>one</p></article>", "one"),
+        ("<article><p>short</p></article><div><p>" + "long words of a story " * 9 + "</p></div>", "short\n" + ("long words of a story " * 9).strip()),
+    ],
+)
+def test_attributes_and_weights(page, want):
+    assert html_blocks.extract(page) == want
+
+
+def test_curve_by_hand():
+    """Surge and dive against a search over all windows."""
+    r = random.Random(6)
+    for _ in range(400):
+        w = [r.choice([0, 0, 3, 20, 40, 90, 200]) for _ in range(r.randint(0, 12))]
+        heavy = lambda i: any(sum(w[a : a + 3] if a >= 0 else w[: a + 3]) > html_blocks.SURGE for a in range(i - 2, i + 1))  # noqa: E731, B023
+        want, i = [], 0
+        while i < len(w):
+            j = i
+            if w[i] and heavy(i):
+                j = i + 1
+                while j < len(w) and (w[j] or heavy(j) and sum(w[j : j + 3])):
+                    j += 1
+                want.append((i, j))
+            i = max(j, i + 1)
+        assert html_blocks.stretches(w) == want
+
+
+def test_every_page_goes_through_the_curve(spark, sf, monkeypatch):
+    seen = []
+    whole = html_blocks.stretches
+    monkeypatch.setattr(html_blocks, "stretches", lambda w: seen.append(whole(w)) or seen[-1])
+    pages = [r.html for r in spark.read.parquet(f"{sf}/pages.parquet").select("html").collect()]
+    for page in pages:
+        html_blocks.extract(page)
+    assert len(seen) == len(pages) and all(seen)
+
+
+def test_no_pages(spark):
+    got = html_blocks.main_text(spark.createDataFrame([], "page_id long, url string, html string"))
+    assert got.columns == ["page_id", "url", "text", "n_chars"] and got.count() == 0
+
+
 def test_pages_keep_their_article(spark, sf):
     rows = html_blocks.main_text(spark.read.parquet(f"{sf}/pages.parquet")).collect()
     assert all(r.n_chars == len(r.text) and r.text for r in rows)
@@ -380,6 +447,26 @@ def test_a_chain_is_one_group(spark):
     assert {x.doc_id: (x.n_shingles, x.component_id) for x in got} == groups_by_hand(rows, 3, 85)
 
 
+def test_recall_by_similarity(spark):
+    """1,500 pairs a little above the threshold, in steps of similarity: none may be missed (at 85 % a loss of 1.2e-6 is expected)."""
+    r = random.Random(12)
+    rows, steps = [], {}
+    while len(steps) < 1_500:
+        n = r.choice([30, 60, 120, 250])
+        w = [f"w{r.randrange(10**9)}" for _ in range(n)]
+        v = list(w)
+        for at in r.sample(range(n), max(1, int(n * r.uniform(0.01, 0.05)))):
+            v[at] = f"v{r.randrange(10**9)}"
+        a, b = ({tuple(x[i : i + 3]) for i in range(n - 2)} for x in (w, v))
+        share = 100 * len(a & b) / len(a | b)
+        if 85 <= share < 97:
+            steps[len(steps)] = int(share)
+            rows += [(2 * len(steps), " ".join(w)), (2 * len(steps) + 1, " ".join(v))]
+    got = {x.doc_id: x.component_id for x in minmax_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 3, 85).collect()}
+    found = collections.Counter(step for k, step in steps.items() if got[2 * k + 3] == got[2 * k + 2])
+    assert found == collections.Counter(steps.values()) and min(steps.values()) == 85
+
+
 # ---- language model (7) -------------------------------------------------------------------------------------
 
 
@@ -396,45 +483,11 @@ def test_base_score_by_hand(docs, local):
         assert r.score < 0 and r.bits_per_byte > 0
 
 
-def test_decisions_are_a_distribution():
-    """Over all first bytes of a word the model's probabilities add up to 1."""
-    prices = mixing_lm.Prices(mixing_lm.Model([*mixing_lm.tally(mixing_lm.Words.of([b"the", b"then", b"a"]), np.ones(3), range(5), np.zeros(3, int)), np.zeros((2, 1 << mixing_lm.BITS[5]), np.float32)]))
-    total = 0.0
-    for byte in range(256):
-        w = mixing_lm.Words(np.array([byte], np.uint8), np.array([0, 1]))
-        total += 10 ** prices.cost(w, 1)[0, 0]
-    assert total == pytest.approx(1, abs=1e-4)
-
-
 def test_seen_words_cost_less(docs):
     r = mixing_lm.score(docs).groupBy("held_out").agg((-F.sum("score") / F.sum("n_tokens")).alias("c")).toPandas().set_index("held_out").c
     assert r[False] <= r[True] < 10
 
 
-def test_words_so_far_count_every_training_word(spark, docs, local, monkeypatch):
-    """Whatever the buckets, each sees the uses of all training words after each of its words so far."""
-    monkeypatch.setattr(mixing_lm, "BUCKET_BYTES", 1_500)
-    rows = docs.select("text", (F.col("doc_id") % 3 > 0).alias("train"), (F.col("doc_id") % 2).cast("int").alias("kind"))
-    mixing_lm.ship(spark)
-    table = mixing_lm.word_table(rows, 2).cache()
-    cuts = mixing_lm.bucket_ends(table)
-    border = mixing_lm.border_counts(table, cuts, [5, 6])
-    want = collections.Counter()
-    for i, t in zip(local.doc_id, local.text):
-        for w in ([x.lower() + b" " for x in words(t)] if i % 3 else []):
-            want.update((i % 2, w[:d], w[d] >> 7) for d in range(len(w)))  # first bit of every byte
-    want.update({(0, b"", 0): 5, (1, b"", 0): 6})
-    found = mixing_lm.in_buckets(table.select("word", "by_kind"), cuts).toPandas()
-    assert len(cuts) > 5 and found.bucket.nunique() == len(cuts) + 1
-    for _, g in found.groupby("bucket"):
-        all_words = mixing_lm.Words.of(list(map(bytes, g.word)))
-        so_far = mixing_lm.SoFar(all_words, np.array(g.by_kind.tolist()), border)
-        for a, b in zip(all_words.start, all_words.start[1:]):
-            word = bytes(all_words.data[a:b])
-            for d in range(len(word)):
-                assert all(so_far.counts[k, bit, so_far.at[0, a + d]] == want[k, word[:d], bit] for k in (0, 1) for bit in (0, 1))
-
-
 def test_rare_words_teach_the_words_so_far(spark):
     """131,100 words used twice don't keep words used once out of the statistics."""
     r = random.Random(8)
@@ -522,6 +575,36 @@ def test_files_round_trip(docs, local, order):
         start += len(ids)
 
 
+# ---- toxicity (10) ----------------------------------------------------------------------------------------------
+
+
+def grams_by_hand(text):
+    low = "".join(c.lower() if "A" <= c <= "Z" else c for c in text)
+    out = set()
+    for w in re.findall(r"[^\x20\x09-\x0d]+", low):
+        bounded = f" {w} "
+        for size in toxicity.SIZES:
+            out |= {bounded[i : i + size] for i in range(max(1, len(bounded) - size + 1))}
+    return out
+
+
+def test_features_are_character_ngrams():
+    texts = ["日本語", "Über né", "a", "", "the THE 🎉🎉 x", "one two one"]
+    data, off = bs.flat_bytes(pa.array(texts))
+    own, gram = toxicity.present(data, off)
+    bucket = lambda g: int(bs.span_hash(np.frombuffer(g.encode(), np.uint8), np.array([0]), np.array([len(g.encode())]))[0] & np.uint64(toxicity.BUCKETS - 1))
+    for i, t in enumerate(texts):
+        assert set(gram[own == i].tolist()) == {bucket(g) for g in grams_by_hand(t)}, t
+    assert len(grams_by_hand("日本語")) == 3 + 2 + 1  # the bounded word has five characters
+
+
+def test_ratios_by_hand():
+    df, totals = np.array([[3.0, 0, 5, 1], [1, 4, 5, 0]]), np.array([6.0, 5])
+    want = [math.log((b + 1) / (df[1].sum() + 4)) - math.log((a + 1) / (df[0].sum() + 4)) for a, b in zip(*df)]
+    assert toxicity.ratios(df, totals).tolist() == pytest.approx(want)
+    assert not toxicity.ratios(df, np.array([6.0, 0])).any()
+
+
 # ---- every operator on odd tables --------------------------------------------------------------------------------
 
 

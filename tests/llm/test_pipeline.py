@@ -1,6 +1,7 @@
 import collections
 
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline as cp
 from bicount.llm import decontaminate, minmax_dedup, quality_fm, quality_rules
@@ -46,11 +47,24 @@ def test_run_is_the_stages(spark, sf, steps):
 
 
 def test_odd_rows(spark, sf):
-    docs = spark.read.parquet(f"{sf}/documents.parquet")
-    odd = spark.createDataFrame([(None, None, None, None, None), (None, "", "en", "s", 0), (0, None, None, None, None), (0, None, None, None, None)], docs.schema)
-    for table in (docs.unionByName(odd), docs.where("false")):
-        for name, f in cp.STAGES:
-            after = stash(f(spark, table, sf), name)
-            assert after.count() >= 0
-            if name != "packing":
-                table = after
+    """Null, empty and repeated rows take no other row away, and each stage treats them as stated."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 60")
+    text = "plain words of a clean document that nobody has seen before " * 12
+    odd = spark.createDataFrame([(None, None, None, None, None), (None, "", "en", "s", 0), (90_000, None, None, None, None), (90_000, None, None, None, None), (90_001, text, None, None, 1), (90_001, text, None, None, 1), (None, text + "tail", None, "s", 1)], docs.schema)
+    both = docs.unionByName(odd).withColumn("score", F.lit("clash"))
+    count = lambda df: collections.Counter((r.doc_id, r.text) for r in df.collect())
+    of_odd = {(r.doc_id, r.text) for r in odd.collect()}
+    classified = stash(cp.quality_classifier(spark, both, sf), "odd")
+    assert classified.columns == [*COLUMNS, "score"]
+    assert {k: n for k, n in count(classified).items() if k not in of_odd} == count(cp.quality_classifier(spark, docs, sf))
+    ruled = count(cp.quality_rules(spark, both, sf))
+    assert not [k for k in ruled if not (k[1] or "").strip()]
+    single = count(cp.near_duplicates(spark, both, sf))
+    assert single[90_000, None] == 1 and single[None, None] == 1 and single[None, ""] == 1 and single[None, text + "tail"] == 1
+    assert single[90_001, text] == 1 and sum(single.values()) <= both.count() - 2
+    assert count(cp.decontamination(spark, odd, sf)) == count(odd)
+    packed = collections.Counter(r.doc_id for r in cp.pack(spark, odd, sf).collect())
+    assert set(packed) == {None, 90_000, 90_001}
+    none = docs.where("false")
+    for name, f in cp.STAGES:
+        assert f(spark, none, sf).count() == 0, name
