@@ -42,24 +42,29 @@ def work(draws: DataFrame) -> DataFrame:
 
 
 def timed(job: Callable[[], DataFrame], cap: float | None = None) -> tuple[float, list | None]:
-    """(seconds, rows) of a job; past ``cap`` its Spark jobs are cancelled: (inf, None)."""
-    spark, tag = SparkSession.active(), f"timed-{uuid.uuid4().hex}"
-    stop = threading.Timer(cap, lambda: spark.interruptTag(tag)) if cap else None
+    """(seconds, rows) of a job; past ``cap`` its Spark jobs are cancelled as they come: (inf, None)."""
+    spark, tag, done = SparkSession.active(), f"timed-{uuid.uuid4().hex}", threading.Event()
     begin = time.perf_counter()
+
+    def watch() -> None:
+        while not done.wait(0.1):
+            if time.perf_counter() - begin > cap:
+                spark.interruptTag(tag)
+
+    if cap:
+        threading.Thread(target=watch, daemon=True).start()
     spark.addTag(tag)
-    if stop:
-        stop.start()
     try:
         rows = job().collect()
-        return time.perf_counter() - begin, rows
     except Exception:
         if cap and time.perf_counter() - begin >= cap:
             return float("inf"), None
         raise
     finally:
-        if stop:
-            stop.cancel()
+        done.set()
         spark.removeTag(tag)
+    seconds = time.perf_counter() - begin
+    return (float("inf"), None) if cap and seconds > cap else (seconds, rows)
 
 
 def time_to_error(g: BipartiteGraph, method: str, truth: float, eps: float = 0.01, cap: float = 60.0, c: int = 50, start: int = 200, growth: int = 4) -> tuple[float, int, float]:

@@ -208,7 +208,7 @@ def _workloads() -> None:
 
     # error and cost against time; seconds can't be checked by SQL
     for n in ("purchase", "supply", "user_prop", "conv_token", "doc_longtoken"):
-        add(f"experiment_error_time_{n}", lambda s, d, n=n: experiments.error_time(loaded(n)(s, d), experiments.BUTTERFLIES[:3], exact.butterflies))
+        add(f"experiment_error_time_{n}", lambda s, d, n=n: experiments.error_time(loaded(n)(s, d), experiments.BUTTERFLIES[:3], exact.butterflies, (20, 160)))
         add(f"experiment_against_exact_{n}", lambda s, d, n=n: experiments.against_exact(T.GRAPHS[n](s, d), "degree_pair", exact.butterflies_priority, 0.05))
     add("experiment_error_time_baselines_conv_token", lambda s, d: experiments.error_time(loaded("conv_token")(s, d), ("vertex", "wedge"), exact.butterflies, (20, 80)))
     for n, side in (("user_prop", "r"), ("conv_token", "l"), ("supply", "l")):
@@ -216,15 +216,15 @@ def _workloads() -> None:
         add(f"experiment_bitriangles_against_exact_{n}", lambda s, d, n=n, side=side: experiments.against_exact(graph(n, side)(s, d), "degree_triple", exact.bitriangles_join, 0.1, 9))
     add("experiment_bitriangle_baselines_user_prop", lambda s, d: experiments.error_time(loaded("user_prop", "r")(s, d), experiments.BITRIANGLES[2:], exact.bitriangles, (20,), 5))
     for n in ("supply", "doc_longtoken"):
-        add(f"experiment_density_{n}", lambda s, d, n=n: experiments.density_times(loaded(n)(s, d), ("degree_pair", "uniform_pair", "edge"), (0.2, 0.4, 0.8), 0.1, 5))
+        add(f"experiment_density_{n}", lambda s, d, n=n: experiments.density_times(loaded(n)(s, d), ("degree_pair", "uniform_pair", "edge"), (0.2, 0.8), 0.15, 5))
     for n in ("user_prop", "conv_token"):
         add(f"experiment_bfcc_{n}", lambda s, d, n=n: experiments.coefficient_curve(graph(n)(s, d), "butterfly", ("degree_pair", "uniform_pair", "edge"), (50, 400), 5))
         add(f"experiment_btcc_{n}", lambda s, d, n=n: experiments.coefficient_curve(graph(n, "r" if n == "user_prop" else "l")(s, d), "bitriangle", ("degree_triple", "uniform_triple"), (50, 400), 5))
     add("experiment_single_draw_purchase", lambda s, d: experiments.single_draw(g := loaded("purchase")(s, d), ("degree_pair", "uniform_pair", "edge"), exact.butterflies(g)))
-    grow = [(4000, 4000, m) for m in (8_000, 32_000, 128_000)]
+    grow = [(4000, 4000, m) for m in (8_000, 64_000)]
     add("experiment_scalability_butterflies", lambda s, d: experiments.synthetic_times(s, grow, ("degree_pair", "uniform_pair", "edge"), exact.butterflies, c=5, eps=0.1))
     add("experiment_scalability_bitriangles", lambda s, d: experiments.synthetic_times(s, [(300, 300, m) for m in (3_000, 9_000)], ("degree_triple", "uniform_triple"), exact.bitriangles, c=5, eps=0.1))
-    add("experiment_vertex_number", lambda s, d: experiments.synthetic_times(s, [(n, n, 64_000) for n in (1_000, 4_000, 16_000)], ("degree_pair", "uniform_pair"), exact.butterflies, c=5, eps=0.1))
+    add("experiment_vertex_number", lambda s, d: experiments.synthetic_times(s, [(n, n, 64_000) for n in (1_000, 16_000)], ("degree_pair", "uniform_pair"), exact.butterflies, c=5, eps=0.1))
     add("experiment_classification", lambda s, d: experiments.classification_times(B.families(s, d)))
     add("experiment_cluster_quality_user_prop", lambda s, d: experiments.cluster_quality(g := loaded("user_prop", "r")(s, d), experiments.clusterers(g)))
     add("experiment_library_call_conv_token", lambda s, d: experiments.library_call(graph("conv_token")(s, d)))
