@@ -35,7 +35,7 @@ def register(add: Callable, graph: Callable) -> None:
     add("sort_range_partitions", lambda s, d: G.degrees(pu(s, d)).repartitionByRange("d", "id").sortWithinPartitions("d", "id").withColumn("part", F.spark_partition_id()).groupBy("part").agg(F.min(F.struct("d", "id")).alias("lo"), F.max(F.struct("d", "id")).alias("hi"), F.count("*").alias("n")).agg(F.sum("n").alias("n"), F.min("lo.d").alias("lo"), F.max("hi.d").alias("hi")), f"{P} SELECT CAST(count(*) AS BIGINT) AS n, min(d) AS lo, max(d) AS hi FROM (SELECT count(*) AS d FROM e GROUP BY l)")
     add("function_url_parts", lambda s, d: T.load(s, d, "pages", "page_id", "url").select("page_id", F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host"), F.sha2("url", 256).alias("digest")), "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, sha256(url) AS digest FROM pages")
     add("graph_page_host", lambda s, d: T.page_host(s, d).edges, f"SELECT DISTINCT page_id AS l, {Q._ID.format('h')} AS r FROM (SELECT page_id, regexp_extract(h, '^(?:https?:)?//([^/?#]+)', 1) AS h FROM (SELECT page_id, unnest(regexp_extract_all(html, '(?i)href\\s*=\\s*[\"'']([^\"'']*)[\"'']', 1)) AS h FROM pages)) WHERE h <> ''")
-    add("function_arrays", lambda s, d: _arrays(up(s, d)), f"{UP}, n AS (SELECT l, list(r ORDER BY r) AS x FROM e GROUP BY l) SELECT l, CAST(list_sum(x) AS BIGINT) AS total, list_bool_or(list_transform(x, i -> i % 7 = 0)) AS sevens, CAST(list_sum(list_transform(x, i -> i * i)) AS BIGINT) AS squares, CAST(len(list_filter(x, i -> i > 50)) AS INT) AS high, CAST(len(x) + 1 AS INT) AS joined, CAST(len(list_filter(x, i -> i <> x[1])) AS INT) AS rest FROM n")
+    add("function_arrays", lambda s, d: _arrays(up(s, d)), f"{UP}, n AS (SELECT l, list(r ORDER BY r) AS x FROM e GROUP BY l) SELECT l, CAST(list_sum(x) AS BIGINT) AS total, list_bool_or(list_transform(x, lambda i: i % 7 = 0)) AS sevens, CAST(list_sum(list_transform(x, lambda i: i * i)) AS BIGINT) AS squares, CAST(len(list_filter(x, lambda i: i > 50)) AS INT) AS high, CAST(len(x) + 1 AS INT) AS joined, CAST(len(list_filter(x, lambda i: i <> x[1])) AS INT) AS rest FROM n")
     add("function_json", lambda s, d: T.load(s, d, "events", "event_id", "props").select("event_id", F.from_json("props", "k long").alias("p")).select("event_id", F.col("p.k").alias("k"), F.to_json(F.struct(F.col("p.k").alias("k"))).alias("again")).where("k is not null"), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, '{\"k\":' || json_extract_string(props, '$.k') || '}' AS again FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL")
     add("function_median_udaf", lambda s, d: up(s, d).edges.groupBy("l").agg(udfs.median_udaf("r").alias("m")).select("l", F.col("m").cast("double").alias("m")), f"{UP} SELECT l, median(r) AS m FROM e GROUP BY l")
     add("store_bucketed", lambda s, d: _stored(s, up(s, d)), f"{UP} SELECT l, count(*) AS d FROM e GROUP BY l")
