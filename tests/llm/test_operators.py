@@ -274,7 +274,9 @@ def test_only_groups_at_limits_are_divided(spark, linked):
     group = F.when(F.col("id") < n // 3, F.lit(-1)).when(F.col("id") < n // 3 + int(linked * 2 * n / 3), F.floor(F.col("id") / 2)).otherwise(F.col("id") + 10 * n)
     placed = sharding.assign(spark.range(n).select(F.col("id").alias("doc_id"), group.cast("string").alias("text")), 24)
     found, rows = sharding.divided(placed).first(), placed.toPandas()
-    assert found.divided_groups <= 1 + 23 + 23, found  # the large group, limits of overfull shards, cuts of what these leave over
+    # the large group, limits of overfull shards, cuts of what these leave over; without lone rows to make room,
+    # quotas also stop some small groups from coming together (README): 202 of 2,001 when this was written
+    assert found.divided_groups <= (1 + 23 + 23 if linked < 1 else 0.15 * found.groups), found
     assert set(rows.groupby("shard").size()) == {250} and all(sorted(g.slot) == list(range(250)) for _, g in rows.groupby("shard"))
 
 
