@@ -217,6 +217,29 @@ def test_weights_lower_the_loss(trained):
     assert trained.ready().log_probability(s).sum() >= fresh.log_probability(s).sum()
 
 
+def test_weights_are_learnt_from_every_decision_of_whole_texts(spark, trained):
+    rows = spark.createDataFrame([(t,) for t in TEXTS], "text string")
+    uses = collections.Counter(w for t in TEXTS for w in words(t))
+    table = spark.createDataFrame([(w.decode(), n) for w, n in uses.items()], "word string, c long")
+    half, want = lm.CLASSES // 2, collections.Counter()
+    for t in TEXTS:  # one of them has some 1,500 bytes
+        for _, path in decisions_by_hand(trained.tree, trained.bits, t):
+            for d, bit, _, spots in path:
+                own = [abs(int(table_k[0, row * lm.NEST]) - check) <= lm.NEAR for table_k, (row, _, check) in zip(trained.tables, spots)]
+                if d % 4 == 0:
+                    first = [int(math.log2(table_k[:, row * lm.NEST + 1].sum())) if mine else 0 for table_k, (row, _, _), mine in zip(trained.tables, spots, own)]
+                    gate = lm.SEEN[0][first[2]] * 12 + lm.SEEN[1][first[1]] * 3 + lm.SEEN[2][first[0]]
+                classes = []
+                for table_k, (row, place, _), mine in zip(trained.tables, spots, own):
+                    n = [int(x) for x in table_k[:, row * lm.NEST + place]]
+                    n[bit] -= 1
+                    odds = math.log((n[1] + lm.PRIOR) / (n[0] + lm.PRIOR)) if mine else 0
+                    classes.append(half + round(max(-lm.EXTENT, min(lm.EXTENT, odds)) * half / lm.EXTENT))
+                want[(int(gate), bit, *classes)] += 1
+    found = lm.outcomes(rows, table, trained, 1)
+    assert {tuple(map(int, at)): int(found[tuple(at)]) for at in np.argwhere(found)} == dict(want)
+
+
 def corpus(n, seed):
     r = random.Random(seed)
     vocab = ["".join(r.choice(["th", "er", "on", "an", "re", "st", "né"]) for _ in range(r.randint(1, 4))) for _ in range(150)]
