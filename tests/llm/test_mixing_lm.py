@@ -252,6 +252,11 @@ def test_same_scores_however_rows_are_dealt(spark):
     assert runs[0] == runs[1] == runs[2]
 
 
+def test_texts_without_words_alone(spark):
+    got = lm.score(spark.createDataFrame([(1, ""), (2, " \n"), (3, None)], "doc_id long, text string")).collect()
+    assert sorted((r.doc_id, r.n_tokens) for r in got) == [(1, 1), (2, 1), (3, 1)] and len({r.score for r in got}) == 1
+
+
 def test_scores_depend_on_word_order_and_on_nothing_but_texts(spark):
     rows = corpus(150, 4)
     held = [i for i, _ in rows if zlib.crc32(str(i).encode()) % 10 == 0]
