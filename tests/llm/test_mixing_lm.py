@@ -165,6 +165,38 @@ def test_scores_bit_by_bit(trained):
     assert got == pytest.approx([slow_score(trained, t) for t in held], rel=2e-3, abs=1e-3)
 
 
+class Watched(np.ndarray):
+    """A table that notes how many places are looked up in it."""
+
+    seen: list[int] = []
+
+    def take(self, at, *args, **kwargs):
+        self.seen.append(len(at))
+        return np.asarray(self).take(at, *args, **kwargs)
+
+
+def test_a_nest_is_read_once_for_all_its_decisions(trained):
+    ready, s = trained.ready(), stream(TEXTS)
+    want = ready.log_probability(s)
+    ready.tables = [t.view(Watched) for t in ready.tables]
+    Watched.seen.clear()
+    assert np.array_equal(ready.log_probability(s), want)
+    assert sum(Watched.seen) == lm.PREDICTORS * int((-(-trained.tree.size[s.pair].astype(int) // 4)).sum())
+
+
+def test_the_map_is_alike_at_all_places(trained):
+    """Prices of outcomes are looked up by mixed log-odds alone."""
+    assert (trained.refine.reshape(lm.PLACES, lm.LEVELS) == trained.refine[: lm.LEVELS]).all()
+
+
+def test_word_table_by_hand(spark):
+    lm.ship(spark)
+    rows = [(t, i % 3 > 0) for i, t in enumerate(TEXTS * 2)]
+    every, learnt = (collections.Counter(w for t, train in rows for w in words(t) if train or x) for x in (True, False))
+    found = lm.word_table(spark.createDataFrame(rows, "text string, train boolean").coalesce(1)).collect()
+    assert {bytes(r.word): (r.c, r.c_all) for r in found} == {w: (learnt[w], n) for w, n in every.items()} and len(found) == len(every)
+
+
 def test_decisions_are_a_distribution(trained):
     """Over all bytes that can follow a beginning, and all that can follow these, probabilities add up to 1."""
     ready = trained.ready()
